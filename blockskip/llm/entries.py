@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import audio, lines, mixing, packing
+from . import audio, forest, lines, mixing, packing, recompression, suffixes
 from .common import documents
 
 
@@ -26,6 +26,19 @@ def op2_mpeg_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
     return audio.probed(media).select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature")
 
 
+def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = suffixes.removed_bytes(documents(spark, sf_dir))
+    return done.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+def op5_recompression(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return recompression.without_repeats(documents(spark, sf_dir), digest=True)
+
+
+def op9_lsh_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return forest.near_duplicates(documents(spark, sf_dir), width=4)
+
+
 def op6_line_first_cleaning(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lines.cleaned(documents(spark, sf_dir), texts=False).drop("stays_share")
 
@@ -35,7 +48,9 @@ def op10_first_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_fair_queue_mix, op2_mpeg_audio, op6_line_first_cleaning, op10_first_fit_packing)
+    f.__name__: f for f in (
+        op1_fair_queue_mix, op2_mpeg_audio, op3_suffix_dedup, op5_recompression, op6_line_first_cleaning, op9_lsh_forest, op10_first_fit_packing,
+    )
 }
 
 _WORDS = r"regexp_extract_all(text, '[^\x20\x09-\x0D]+')"
@@ -82,9 +97,9 @@ l AS (
 ), f AS (
   SELECT doc_id, chars, again,
     (NOT regexp_matches(line, '[.!?:;][\x22'')]*([\x20\x09-\x0D]|$)')
-     OR 2 * len(list_filter(lw, x -> regexp_matches(x, '[#*$%&!|<>?]{{2}}$'))) > len(lw)
-     OR (len(list_filter(lw, x -> x IN ({", ".join(f"'{x}'" for x in lines.SEPARATORS)}))) >= 2
-         AND 5 * len(list_filter(lw, x -> x IN ({", ".join(f"'{x}'" for x in lines.SEPARATORS)}))) >= len(lw))
+     OR 2 * len(list_filter(lw, lambda x: regexp_matches(x, '[#*$%&!|<>?]{{2}}$'))) > len(lw)
+     OR (len(list_filter(lw, lambda x: x IN ({", ".join(f"'{x}'" for x in lines.SEPARATORS)}))) >= 2
+         AND 5 * len(list_filter(lw, lambda x: x IN ({", ".join(f"'{x}'" for x in lines.SEPARATORS)}))) >= len(lw))
      OR again OR regexp_matches(lower(line), '{"|".join(lines.PHRASES)}')) AS fails
   FROM m
 ), g AS (
