@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import audio, forest, lines, mixing, packing, recompression, suffixes
+from . import audio, forest, language, lines, mixing, packing, quality, recompression, suffixes
 from .common import documents
 
 
@@ -31,10 +31,19 @@ def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op4_weak_label_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir).select("doc_id", "text")
+    return quality.scored(docs, quality.train(docs)).drop("text")
+
+
 def op5_recompression(spark: SparkSession, sf_dir: str) -> DataFrame:
     return recompression.without_repeats(documents(spark, sf_dir), digest=True)
 
 
+def op8_language_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language.identified(documents(spark, sf_dir))
+
+
 def op9_lsh_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return forest.near_duplicates(documents(spark, sf_dir), width=4)
 
@@ -49,7 +58,8 @@ def op10_first_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f for f in (
-        op1_fair_queue_mix, op2_mpeg_audio, op3_suffix_dedup, op5_recompression, op6_line_first_cleaning, op9_lsh_forest, op10_first_fit_packing,
+        op1_fair_queue_mix, op2_mpeg_audio, op3_suffix_dedup, op4_weak_label_quality, op5_recompression, op6_line_first_cleaning,
+        op8_language_filters, op9_lsh_forest, op10_first_fit_packing,
     )
 }
 
