@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import audio, forest, language, lines, mixing, packing, quality, recompression, suffixes
+from . import audio, forest, language, licenses, lines, mixing, packing, quality, recompression, suffixes
 from .common import documents
 
 
@@ -40,6 +40,10 @@ def op5_recompression(spark: SparkSession, sf_dir: str) -> DataFrame:
     return recompression.without_repeats(documents(spark, sf_dir), digest=True)
 
 
+def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scanned(documents(spark, sf_dir))
+
+
 def op8_language_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.identified(documents(spark, sf_dir))
 
@@ -59,13 +63,14 @@ def op10_first_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f for f in (
         op1_fair_queue_mix, op2_mpeg_audio, op3_suffix_dedup, op4_weak_label_quality, op5_recompression, op6_line_first_cleaning,
-        op8_language_filters, op9_lsh_forest, op10_first_fit_packing,
+        op7_license_scan, op8_language_filters, op9_lsh_forest, op10_first_fit_packing,
     )
 }
 
 _WORDS = r"regexp_extract_all(text, '[^\x20\x09-\x0D]+')"
 
 SQL: dict[str, str] = {
+    "op7_license_scan": licenses.sql(),
     "op1_fair_queue_mix": rf"""
 WITH d AS (
   SELECT doc_id, source, coalesce(len({_WORDS}), 0)::BIGINT AS size, md5('mix:' || coalesce(doc_id::VARCHAR, 'null')) AS place FROM documents

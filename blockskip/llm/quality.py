@@ -26,16 +26,17 @@ from . import textkernel as tk
 from .common import row_key
 from .lines import repeated_words
 
-LABELLERS = ("case", "symbols", "separators", "repeats", "endings", "sentences", "variety", "lengths")
+LABELLERS = ("case", "symbols", "separators", "repeats", "endings", "sentences", "variety", "prose")
 BAD, GOOD, ABSTAIN = 0, 1, 2
 SAMPLE, FEATURES, KEEP = 4096, 4096, 0.5
 U = np.uint64
-_UPPER, _LOWERS, _SYMBOL, _SEPARATOR, _END = (np.zeros(256, bool) for _ in range(5))
+_UPPER, _LOWERS, _SYMBOL, _SEPARATOR, _END, _STOP = (np.zeros(256, bool) for _ in range(6))
 _UPPER[65:91] = True
 _LOWERS[97:123] = True
 _SYMBOL[list(b"#*$%&|<>")] = True
 _SEPARATOR[list(b"|>")] = True
 _END[list(b".!?:;")] = True
+_STOP[list(b".,!?:;")] = True
 _SHAPE = np.arange(256, dtype=np.uint8)
 _SHAPE[65:91], _SHAPE[97:123], _SHAPE[128:], _SHAPE[48:58] = 88, 120, 120, 48
 
@@ -71,17 +72,20 @@ def examine(text: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray, list[np.nd
         again = np.r_[False, h[1:] == h[:-1]] if len(h) else np.zeros(0, bool)
         again[first[:-1][n > 0]] = False
         doubled = _sums(again, first) / many
-        mean = _sums(~tk.SPACE[part] & ((part & 0xC0) != 0x80), o) / many
+        odd = np.r_[0, np.cumsum(~tk.SPACE[part] & ~_UPPER[part] & ~_LOWERS[part] & (part < 128))]
+        plain = _sums(odd[e] - odd[s] - _STOP[part[e - 1]] == 0, first) / many
         enough = n >= 5
+        # those that look for one kind of junk abstain where they see none
+        never = np.zeros(len(n), bool)
         votes = [
-            _vote(upper / letters < 0.25, (upper / letters > 0.6) & enough),
-            _vote(symbols < 0.03, symbols > 0.25),
-            _vote((separators < 0.02) & enough, separators > 0.15),
-            _vote((repeats < 0.05) & (n >= 16), (repeats > 0.3) & (n >= 16)),
-            _vote((laden < 0.05) & enough, (laden > 0.3) & enough),
+            _vote(never, (upper / letters > 0.6) & enough),
+            _vote(never, symbols > 0.25),
+            _vote(never, (separators > 0.15) & enough),
+            _vote((repeats < 0.05) & (n >= 40), (repeats > 0.3) & (n >= 16)),
+            _vote(never, (laden > 0.3) & enough),
             _vote((ends > 0.02) & (ends < 0.6), (ends > 0.8) & enough),
-            _vote((doubled < 0.03) & enough, (doubled > 0.2) & enough),
-            _vote((mean >= 2.5) & (mean <= 11), (mean > 20) & enough),
+            _vote(never, (doubled > 0.2) & enough),
+            _vote((plain > 0.85) & (doubled < 0.1), (plain < 0.6) & enough),
         ]
         pattern = sum(v.astype(np.int64) * 3**k for k, v in enumerate(votes))
         pattern[n == 0] = -1
