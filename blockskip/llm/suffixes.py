@@ -30,7 +30,7 @@ from .exchange import GROUP_COLUMN, answered, answers, dealt, edges_of, first_pa
 
 WIDTH, GRAM = 50, 20
 #: Windows of a stretch at most, and bytes of stretches that are sorted together.
-STRETCH, BATCH = 1024, 1 << 21
+STRETCH, BATCH = 1024, 1 << 19
 NEVER = np.iinfo(np.int64).max
 U = np.uint64
 
