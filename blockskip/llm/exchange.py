@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from .common import parts_for, row_key, text_bytes
 
 #: Bytes of text of a group, and of all texts per bucket.
-GROUP, BUCKET = 4 << 20, 12 << 20
+GROUP, BUCKET = 4 << 20, 6 << 20
 GROUP_COLUMN = "__grp"
 
 
