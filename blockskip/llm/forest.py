@@ -280,11 +280,8 @@ def _stars(a: list[int], b: list[int]) -> pa.Table:
 def _large(members: DataFrame, width: int, similarity: int) -> DataFrame:
     """Confirmed links of regions beyond REGION nodes: members are (region, size, node, text)."""
     blocks = (2 * F.col("size") / REGION + 1).cast("int")
-    edges = None
-    for cut in range(CUTS):
-        block = F.pmod(F.xxhash64("node", F.lit(cut)), blocks)
-        got = judged(members.withColumn("task", F.xxhash64("region", block)), width, similarity)
-        edges = got if edges is None else edges.union(got)
+    ways = members.withColumn("cut", F.explode(F.array(*map(F.lit, range(CUTS)))))
+    edges = judged(ways.withColumn("task", F.xxhash64("region", "cut", F.pmod(F.xxhash64("node", "cut"), blocks))), width, similarity)
     edges = durable(edges)
     if edges.isEmpty():
         found = members.select("region", "size", "node", "text", F.col("node").alias("root"))
@@ -298,7 +295,8 @@ def _large(members: DataFrame, width: int, similarity: int) -> DataFrame:
     queries = outside.select("region", "query").distinct()
     every = found.withColumn("block", F.pmod(F.xxhash64("node"), blocks)).join(queries, "region")
     task = F.xxhash64("region", "block", "query").alias("task")
-    rest = _outsiders(outside.select(task, "region", "node", "text"), every.select(task, "region", "node", "text"), width, similarity)
+    renewed = [F.col(c).alias(c) for c in ("region", "node", "text")]  # both sides come from one table: new columns tell them apart
+    rest = _outsiders(outside.select(task, *renewed), every.select(task, *renewed), width, similarity)
     return edges.union(rest)
 
 
@@ -315,13 +313,12 @@ def near_duplicates(docs: DataFrame, width: int = 5, similarity: int = 80) -> Da
         sizes = regions.groupBy("region").agg(F.count("*").alias("size"))
         members = regions.join(sizes, "region").join(own, "node")
         texts = docs.select(F.col("doc_id").cast("long").alias("least"), "text")
-        members = members.join(texts, "least").select("region", "size", "node", "text")
+        members = durable(members.join(texts, "least").select("region", "size", "node", "text"))
         tasks = parts_for(regions.count(), TOGETHER)
         small = members.where(F.col("size") <= REGION).withColumn("task", F.pmod(F.xxhash64("region"), F.lit(tasks)))
         links = judged(small, width, similarity)
-        if sizes.where(F.col("size") > REGION).limit(1).count():
-            large = durable(members.where(F.col("size") > REGION))
-            links = links.union(_large(large, width, similarity))
+        if members.where(F.col("size") > REGION).limit(1).count():
+            links = links.union(_large(members.where(F.col("size") > REGION), width, similarity))
         links = durable(links)
         if not links.isEmpty():
             found = components(links)

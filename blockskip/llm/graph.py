@@ -1,4 +1,7 @@
-"""Connected components of an edge table, by stars that shrink each round; no node's edges meet in one task."""
+"""Connected components of an edge table.
+
+Partitions shrink their edges to stars first.  Up to ``WHOLE`` star edges (tens of megabytes, checked) one task
+joins them; beyond, stars shrink in rounds of joins in which no node's edges meet in one task."""
 
 from __future__ import annotations
 
@@ -11,6 +14,9 @@ from pyspark.sql import functions as F
 from .common import durable
 
 
+WHOLE = 2_000_000
+
+
 def union_find(a: list, b: list) -> dict:
     """Node to smallest node of its component, over the edges given."""
     up: dict = {}
@@ -43,9 +49,22 @@ def local_forest(edges: DataFrame) -> DataFrame:
     return edges.select("a", "b").mapInArrow(run, "a long, b long")
 
 
-def components(edges: DataFrame, rounds: int = 64) -> DataFrame:
+def _join_all(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    a, b = [], []
+    for batch in batches:
+        a += batch.column("a").to_pylist()
+        b += batch.column("b").to_pylist()
+    found = union_find(a, b)
+    roots = set(found.values()) - set(found)
+    nodes, tops = [*found, *roots], [*found.values(), *roots]
+    yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(tops, pa.int64())], ["node", "root"])
+
+
+def components(edges: DataFrame, rounds: int = 64, whole: int = WHOLE) -> DataFrame:
     """(node, root) for every node of an edge (a, b) with a <> b; root is the smallest node of the component, a root's own row included."""
     now = durable(local_forest(edges).distinct())
+    if now.count() <= whole:
+        return now.coalesce(1).mapInArrow(_join_all, "node long, root long")
     state = None
     for _ in range(rounds):
         both = now.union(now.select(F.col("b").alias("a"), F.col("a").alias("b")))

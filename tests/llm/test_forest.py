@@ -46,3 +46,18 @@ def test_edges(spark):
     got = sorted(((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in forest.near_duplicates(docs, 4).collect()), key=str)
     assert got == sorted([(1, 2, 1, True), (1, 2, 1, True), (2, 2, 1, False), (3, 0, 3, True), (4, 0, 4, True), (5, 1, 5, True), (6, 1, 5, False), (None, 2, None, True), (7, 0, 7, True)], key=str)
     assert forest.near_duplicates(docs.limit(0), 4).count() == 0
+
+
+def test_components_both_ways(spark):
+    import random
+
+    from blockskip.llm.graph import components, union_find
+
+    r = random.Random(5)
+    edges = [(r.randrange(300), r.randrange(300)) for _ in range(160)] + [(i, i + 1) for i in range(400, 440)]
+    edges = [(a, b) for a, b in edges if a != b]
+    want = union_find([a for a, _ in edges], [b for _, b in edges])
+    df = spark.createDataFrame(edges, "a long, b long").repartition(5)
+    for whole in (10**6, 0):
+        got = {x.node: x.root for x in components(df, whole=whole).collect()}
+        assert all(got[n] == root for n, root in want.items()) and set(got) == {x for e in edges for x in e}
