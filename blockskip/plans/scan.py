@@ -7,13 +7,30 @@ import re
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions import predicates as P
 from ..operators.layout import Layout
 from . import skipping, sqlfilters
 
 #: Stretches of block ids that a filter spells out; beyond, only files are chosen.
-MAX_STRETCHES = 256
+MAX_STRETCHES = 24
+#: Days that a filter spells out; with more, the first and last bound them.
+MAX_DAYS = 400
+
+
+def _base(spark: SparkSession, layout: Layout) -> DataFrame | None:
+    """The data folder of a layout's version as a relation, listed once; None if its files lie elsewhere too."""
+    folder = f"{layout.path}/v={layout.version}/data/"
+    tail = folder.split(":", 1)[-1].lstrip("/")
+    if not layout.blocks["file"].map(lambda f: tail in f).all():
+        return None
+    key = (spark.sparkContext.applicationId, len(layout.blocks))
+    if layout.__dict__.get("_base_key") != key:
+        day = T.StructField("day", T.StringType())
+        layout.__dict__["_base"] = spark.read.schema(T.StructType([*layout.schema.fields, day])).parquet(folder)
+        layout.__dict__["_base_key"] = key
+    return layout.__dict__["_base"]
 
 
 def relation(spark: SparkSession, layout: Layout, q: P.Conjunction, use_features: bool = True, use_ranges: bool = True) -> DataFrame:
@@ -23,7 +40,13 @@ def relation(spark: SparkSession, layout: Layout, q: P.Conjunction, use_features
     kept = layout.blocks[keep]
     if not len(kept):
         return spark.createDataFrame([], layout.schema).select(*names)
-    df = spark.read.schema(layout.schema).parquet(*sorted(set(kept["file"])))
+    base = _base(spark, layout)
+    if base is None:
+        df = spark.read.schema(layout.schema).parquet(*sorted(set(kept["file"])))
+    else:
+        # only days of committed blocks are read; partition pruning needs no new listing
+        days = sorted(set(kept["part_key"].astype(str).str[:10]))
+        df = base.where(F.col("day").isin(days) if len(days) <= MAX_DAYS else F.col("day").between(days[0], days[-1]))
     ids = kept["block_id"].to_numpy(np.int64)
     there = layout.blocks[layout.blocks["file"].isin(set(kept["file"]))]["block_id"].to_numpy(np.int64)
     if len(there) > len(ids):

@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import pickle
 from base64 import b64decode, b64encode
+from dataclasses import replace
 
 import pyarrow.dataset as ds
 from pyspark.sql import datasource as D
@@ -19,7 +20,7 @@ from ..plans import skipping
 
 def encoded(layout: Layout) -> str:
     """The catalog as an option value; it holds blocks and features, never rows."""
-    return b64encode(pickle.dumps(layout)).decode()
+    return b64encode(pickle.dumps(replace(layout))).decode()  # a copy without session state
 
 
 class _Part(D.InputPartition):
