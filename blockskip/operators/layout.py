@@ -1,8 +1,9 @@
 """Layouts: rows written to blocks, and the catalog that says what each block can hold.
 
 A layout directory has one folder per version with the data files (several blocks per file, rows sorted by
-block) and catalog tables ``features`` and ``blocks``; ``layouts`` holds one row per committed version, so a
-reader sees a version whole or not at all.  Block ids number blocks inside a date partition, and the day of
+block) and catalog tables ``features`` and ``blocks``, in both one folder per batch; ``layouts`` holds one row
+per commit, naming version and last batch, so a reader sees a commit whole or not at all.  A load or append
+that failed before its commit leaves files that no reader looks at and the next attempt overwrites.  Block ids number blocks inside a date partition, and the day of
 the partition goes before them.
 """
 
@@ -27,6 +28,7 @@ from . import cluster
 from .mining import Feature
 
 BLOCK_SPACE = 10_000_000
+BLOCK_SCHEMA = "part_key string, block long, block_id long, uv long, n long, file string, organised boolean, stats string"
 #: Rows of a routing table up to which it is broadcast; beyond, the join is shuffled.
 BROADCAST_ROWS = 1_000_000
 ZONES = ("o_orderdate", "l_shipdate", "l_quantity", "l_discount", "l_returnflag", "l_linestatus", "o_orderpriority", "c_mktsegment",
@@ -44,6 +46,7 @@ class Layout:
     path: str | None = None
     version: int = 0
     name: str = ""
+    batch: int = 0
     steps: dict[str, float] = field(default_factory=dict)
 
     @property
@@ -119,15 +122,16 @@ def describe(rows: DataFrame, features: list[Feature] | None = None, zones: list
 
 
 def write(rows: DataFrame, path: str, version: int, features: list[Feature], zones: list[str] | None = None, name: str = "", blocks_per_file: int = 4096,
-          organised: bool = True, keep_vectors: bool = False, commit: bool = True) -> Layout:
-    """Writes rows that carry part_key and block (and fv); reads the files' own statistics back; commits."""
+          organised: bool = True, keep_vectors: bool = False, commit: bool = True, batch: int = 0) -> Layout:
+    """Writes rows that carry part_key and block (and fv) as one batch, in place of an earlier attempt at it; reads that
+    batch's own statistics back; commits."""
     spark, started = rows.sparkSession, time.time()
     has = "fv" in rows.columns
     data = rows.withColumn("block_id", block_id()).withColumn("__file", F.floor(F.col("block") / blocks_per_file)).withColumn("day", F.date_format("part_key", "yyyy-MM-dd"))
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     data = data.repartition(parts, "day", "__file").sortWithinPartitions("day", "block_id").drop("__file")
-    where = f"{path}/v={version}/data"
-    data.write.partitionBy("day").mode("append").parquet(where)
+    where = f"{path}/v={version}/data/batch={batch}"
+    data.write.partitionBy("day").mode("overwrite").parquet(where)
     seconds = {"route_and_write": time.time() - started}
     started = time.time()
     back = spark.read.parquet(where).withColumn("file", F.col("_metadata.file_path"))
@@ -138,7 +142,7 @@ def write(rows: DataFrame, path: str, version: int, features: list[Feature], zon
     blocks = back.groupBy("part_key", "block", "block_id", "file").agg(F.count("*").alias("n"), (uv if has and features and organised else F.max(uv)).alias("uv"), *stats).toPandas()
     blocks["organised"] = organised
     kept = [f for f in back.schema.fields if f.name not in ("day", "file", *(() if keep_vectors else ("fv",)))]
-    layout = Layout(features, _plain(blocks, use), use, T.StructType(kept), path, version, name)
+    layout = Layout(features, _plain(blocks, use), use, T.StructType(kept), path, version, name, batch)
     layout.steps = seconds | {"catalog": time.time() - started}
     if commit:
         save(spark, layout)
@@ -159,34 +163,35 @@ def load(df: DataFrame, features: list[Feature], path: str, min_size: int, versi
 # --- catalog ---------------------------------------------------------------------------------------
 
 
-def save(spark: SparkSession, layout: Layout) -> None:
-    """Catalog tables of a version, then the one row that makes it current."""
+def save(spark: SparkSession, layout: Layout, blocks: pd.DataFrame | None = None) -> None:
+    """Catalog tables of a batch (``blocks``: its own, all by default), then the one row that makes it current."""
     at = f"{layout.path}/v={layout.version}"
-    rows = [(i, i, to_json(f.cnf), f.sql, f.support) for i, f in enumerate(layout.features)]
-    spark.createDataFrame(rows, "feature_id int, bit int, cnf string, sql string, support long").coalesce(1).write.mode("overwrite").parquet(f"{at}/features")
-    b = layout.blocks
+    if layout.batch == 0:
+        rows = [(i, i, to_json(f.cnf), f.sql, f.support) for i, f in enumerate(layout.features)]
+        spark.createDataFrame(rows, "feature_id int, bit int, cnf string, sql string, support long").coalesce(1).write.mode("overwrite").parquet(f"{at}/features")
+    b = layout.blocks if blocks is None else blocks
     stats = b[[c for c in b.columns if c.startswith(("lo_", "hi_", "nulls_"))]].to_dict("records")
     table = pd.DataFrame({"part_key": b["part_key"].astype(str), "block": b["block"], "block_id": b["block_id"], "uv": b["uv"], "n": b["n"], "file": b["file"], "organised": b["organised"],
                           "stats": [json.dumps(s, default=str) for s in stats]})
-    schema = "part_key string, block long, block_id long, uv long, n long, file string, organised boolean, stats string"
-    spark.createDataFrame(table, schema).write.mode("overwrite").parquet(f"{at}/blocks")
-    row = [(layout.name, layout.version, json.dumps(layout.zones), layout.schema.json(), len(layout.features), time.time())]
-    spark.createDataFrame(row, "layout string, version int, zones string, schema string, num_features int, valid_from double").coalesce(1).write.mode("append").parquet(f"{layout.path}/layouts")
+    spark.createDataFrame(table, BLOCK_SCHEMA).write.mode("overwrite").parquet(f"{at}/blocks/batch={layout.batch}")
+    row = [(layout.name, layout.version, layout.batch, json.dumps(layout.zones), layout.schema.json(), len(layout.features), time.time())]
+    columns = "layout string, version int, last_batch int, zones string, schema string, num_features int, valid_from double"
+    spark.createDataFrame(row, columns).coalesce(1).write.mode("append").parquet(f"{layout.path}/layouts")
 
 
 def versions(spark: SparkSession, path: str) -> DataFrame:
-    """All committed versions and until when each was current."""
-    w = Window.partitionBy("layout").orderBy("version")
+    """All commits and until when each was current."""
+    w = Window.partitionBy("layout").orderBy("version", "last_batch", "valid_from")
     return spark.read.parquet(f"{path}/layouts").withColumn("valid_to", F.lead("valid_from").over(w)).withColumn("current", F.col("valid_to").isNull())
 
 
 def open_layout(spark: SparkSession, path: str, version: int | None = None) -> Layout:
     """The current version, or a given one, from its catalog."""
     known = spark.read.parquet(f"{path}/layouts")
-    row = known.where(F.col("version") == version).first() if version is not None else known.orderBy(F.desc("version"), F.desc("valid_from")).first()
+    row = (known if version is None else known.where(F.col("version") == version)).orderBy(F.desc("version"), F.desc("valid_from")).first()
     at = f"{path}/v={row.version}"
     features = [Feature(from_json(r.cnf), r.support) for r in spark.read.parquet(f"{at}/features").orderBy("bit").collect()]
-    b = spark.read.parquet(f"{at}/blocks").toPandas()
+    b = spark.read.schema(BLOCK_SCHEMA + ", batch int").parquet(f"{at}/blocks").where(F.col("batch") <= row.last_batch).drop("batch").toPandas()
     stats = pd.DataFrame([json.loads(s) for s in b.pop("stats")], index=b.index)
     zones = json.loads(row.zones)
     blocks = pd.concat([b, stats], axis=1)
@@ -194,17 +199,16 @@ def open_layout(spark: SparkSession, path: str, version: int | None = None) -> L
         if kind == "numeric":
             for side in ("lo", "hi"):
                 blocks[f"{side}_{c}"] = blocks[f"{side}_{c}"].astype(float)
-    return Layout(features, blocks.sort_values("block_id").reset_index(drop=True), zones, T.StructType.fromJson(json.loads(row.schema)), path, row.version, row.layout)
+    return Layout(features, blocks.sort_values("block_id").reset_index(drop=True), zones, T.StructType.fromJson(json.loads(row.schema)), path, row.version, row.layout, row.last_batch)
 
 
 def append(spark: SparkSession, layout: Layout, df: DataFrame, min_size: int, **options) -> Layout:
     """A batch of new date partitions joins the layout; files of other partitions stay as they are."""
     routing = analyse(df, layout.features, min_size, **options)
-    before = set(layout.blocks["file"])
-    part = write(assign(df, layout.features, routing), layout.path, layout.version, layout.features, list(layout.zones), layout.name, commit=False)
-    new = part.blocks[~part.blocks["file"].isin(before)]
-    layout.blocks = pd.concat([layout.blocks, new], ignore_index=True).sort_values("block_id").reset_index(drop=True)
-    save(spark, layout)
+    part = write(assign(df, layout.features, routing), layout.path, layout.version, layout.features, list(layout.zones), layout.name, commit=False, batch=layout.batch + 1)
+    save(spark, part)
+    layout.blocks = pd.concat([layout.blocks, part.blocks], ignore_index=True).sort_values("block_id").reset_index(drop=True)
+    layout.batch = part.batch
     return layout
 
 

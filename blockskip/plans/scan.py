@@ -25,10 +25,11 @@ def _base(spark: SparkSession, layout: Layout) -> DataFrame | None:
     tail = folder.split(":", 1)[-1].lstrip("/")
     if not layout.blocks["file"].map(lambda f: tail in f).all():
         return None
-    key = (spark.sparkContext.applicationId, len(layout.blocks))
+    key = (spark.sparkContext.applicationId, layout.version, layout.batch)
     if layout.__dict__.get("_base_key") != key:
-        day = T.StructField("day", T.StringType())
-        layout.__dict__["_base"] = spark.read.schema(T.StructType([*layout.schema.fields, day])).parquet(folder)
+        dealt = [T.StructField("batch", T.IntegerType()), T.StructField("day", T.StringType())]
+        base = spark.read.schema(T.StructType([*layout.schema.fields, *dealt])).parquet(folder)
+        layout.__dict__["_base"] = base.where(F.col("batch") <= layout.batch)  # what an append left without committing is not read
         layout.__dict__["_base_key"] = key
     return layout.__dict__["_base"]
 

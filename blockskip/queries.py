@@ -410,6 +410,42 @@ def block_balance(spark, sf_dir):
     return spark.createDataFrame([row], "rows_add_up boolean, blocks_reach_size boolean, order_holds boolean, unions_hold boolean")
 
 
+@query()
+def range_cuts_from_log(spark, sf_dir):
+    """The range baseline with its columns taken from the training log instead of by hand: share scanned by template."""
+    d, qs = tables.denormalized(spark, sf_dir), parsed(spark, TEST, "test")
+    kinds, cuts = dict(d.dtypes), {}
+    for c in baselines.frequent_columns(parsed(spark, TRAIN, "train"), 5):
+        if kinds.get(c) == "string":
+            cuts[c] = [r[0] for r in d.groupBy(c).count().orderBy(F.desc("count"), c).limit(5).collect()]
+        elif kinds.get(c) in ("double", "int", "bigint"):
+            cuts[c] = baselines.cut_points(d, c, 3)
+    lay = L.describe(baselines.range_blocks(d, cuts), name="range, from the log")
+    n = metrics.tuples_scanned(lay, qs)
+    rows = [(q["template"], int(x), lay.rows) for q, x in zip(TEST, n, strict=True)]
+    df = spark.createDataFrame(rows, "template string, scanned long, total long")
+    return df.groupBy("template").agg(F.round(F.sum("scanned") / F.sum("total"), 6).alias("share"), F.lit(", ".join(cuts)).alias("cut_by"))
+
+
+@query()
+def response_times(spark, sf_dir):
+    """Seconds of one query of each template by full scan and by the skipping scan, and files and rows the latter read."""
+    lay, texts = main_layout(spark, sf_dir), {t: _answer(t) for t in FIRST}
+    whole = spark.read.schema(lay.schema).parquet(*sorted(set(lay.blocks["file"])))
+    skipping_scan = lambda text: scan.sql(spark, text, {"denorm": lay})
+
+    def full_scan(text):
+        whole.createOrReplaceTempView("denorm")
+        return spark.sql(text)
+
+    slow, fast = metrics.time_queries(full_scan, list(texts.values())), metrics.time_queries(skipping_scan, list(texts.values()))
+    rows = []
+    for t, a, b in zip(texts, slow, fast, strict=True):
+        read = metrics.scan_metrics(skipping_scan(texts[t]))
+        rows.append((t, float(a), float(b), read["numFiles"], read["numOutputRows"]))
+    return spark.createDataFrame(rows, "template string, full_scan double, skipping_scan double, files long, rows_read long")
+
+
 @query()
 def predictability(spark, sf_dir):
     qs = parsed(spark, TEST, "test")
@@ -542,6 +578,17 @@ for _i, _f in enumerate(["lang = 'de' AND n_chars >= 2000", "quality = 1 AND n_c
     _rows_of(f"skip_documents_{_i + 1}", _f, "doc_id, lang, source, n_chars", document_layout, "documents LEFT JOIN labels USING (doc_id)")
 
 
+@query(f"{D} SELECT l_orderkey, l_linenumber, l_quantity, l_discount FROM denorm WHERE l_quantity < 5 AND l_discount >= 0.09")
+def skip_block_source(spark, sf_dir):
+    """The Python data source over the same layout, with filters pushed to it."""
+    from .sources.blocksource import BlockSource, encoded
+
+    spark.dataSource.register(BlockSource)
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    df = spark.read.format("blocks").option("layout", encoded(main_layout(spark, sf_dir))).load()
+    return df.where("l_quantity < 5 AND l_discount >= 0.09").select("l_orderkey", "l_linenumber", "l_quantity", "l_discount")
+
+
 @query(f"{D} SELECT count(*)::BIGINT AS n, round(sum(l_quantity), 2) AS quantity FROM denorm WHERE {FIRST['q14']['where']}")
 def skip_after_reorganise(spark, sf_dir):
     """The same rows in a new version of the layout, reopened from its catalog."""
@@ -589,6 +636,14 @@ def skip_raw_and_organised_stream(spark, sf_dir):
     return scan.read(spark, done, where).unionByName(raw_rows).select("event_id", "user_id", "event_type", "value")
 
 
+@query("""SELECT w AS window_start, count(*)::BIGINT AS queries, count_if(event_type = 'purchase')::BIGINT AS purchases, count_if(event_type = 'error' AND value < 10)::BIGINT AS errors
+FROM (SELECT *, CAST(date_trunc('hour', ts) AS TIMESTAMP) - to_hours(unnest(range(0, 24))::INT) AS w FROM events) GROUP BY w""")
+def sliding_filter_support(spark, sf_dir):
+    """How often each filter is met in the last day, hour by hour."""
+    got = ingest.sliding_support(tables.table(spark, sf_dir, "events"), "ts", {"purchases": "event_type = 'purchase'", "errors": "event_type = 'error' AND value < 10"})
+    return got.select(F.col("w.start").cast("timestamp_ntz").alias("window_start"), "queries", "purchases", "errors")
+
+
 @query("SELECT user_id, count(*)::BIGINT AS n, min(ts) AS first_ts FROM (SELECT *, sum(brk) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS brk FROM events)) GROUP BY user_id, s")
 def event_sessions(spark, sf_dir):
     return ingest.sessions(tables.table(spark, sf_dir, "events")).select("user_id", "n", F.col("s.start").cast("timestamp_ntz").alias("first_ts"))

@@ -114,7 +114,12 @@ def test_reopen_append_reorganise(spark, denorm, tmp_path):
     cut = F.lit("1999-01-01").cast("timestamp_ntz")
     first = L.load(denorm.where(F.col("part_key") < cut), fs, str(tmp_path), 20)
     files = set(first.blocks["file"])
-    L.append(spark, first, denorm.where(F.col("part_key") >= cut), 20)
+    # an append that got as far as its files, but not to its commit: readers and the next append do not mind
+    late = denorm.where(F.col("part_key") >= cut)
+    L.write(L.assign(late, fs, L.analyse(late, fs, 20)), str(tmp_path), 1, fs, batch=1, commit=False)
+    assert metrics.false_skips(spark, L.open_layout(spark, str(tmp_path)), denorm.where(F.col("part_key") < cut), QUERIES[:3]) == 0
+    L.append(spark, first, late, 20)
+    assert first.rows == denorm.count() and metrics.false_skips(spark, first, denorm, QUERIES[:3]) == 0
     opened = L.open_layout(spark, str(tmp_path))
     assert files <= set(opened.blocks["file"]) and opened.rows == denorm.count()
     assert metrics.false_skips(spark, opened, denorm, QUERIES[:3]) == 0
@@ -152,6 +157,15 @@ def test_sql_through_the_scan(spark, denorm, layout):
     assert scan.read(spark, layout, "l_quantity > 1000").count() == 0
 
 
+def test_replayed_batch_replaces_itself(spark, sf_tiny, tmp_path):
+    from blockskip.streaming import ingest
+
+    rows = ingest.with_day(tables.table(spark, sf_tiny, "events")).withColumn("block", F.lit(0).cast("long"))
+    for _ in range(2):
+        got = L.write(rows, f"{tmp_path}/batch=0", 0, [], ["ts"], name="raw", organised=False)
+    assert got.rows == rows.count() == L.open_layout(spark, f"{tmp_path}/batch=0").rows
+
+
 def test_block_source(spark, denorm, layout):
     from blockskip.sources.blocksource import BlockSource, encoded
 
