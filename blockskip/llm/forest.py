@@ -330,3 +330,17 @@ def near_duplicates(docs: DataFrame, width: int = 5, similarity: int = 80) -> Da
     return out.select("doc_id", "n_shingles", component.alias("component_id")).withColumn(
         "kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True))
     )
+
+
+def survivors(docs: DataFrame, width: int = 5, similarity: int = 80) -> DataFrame:
+    """The rows of docs less their near-duplicates: of each component exactly one row stays, that with the smallest
+    doc_id (a null one comes last).  Each row is judged under a key of its own, so repeated and null ids count."""
+    keyed = durable(docs.withColumn("__row", F.monotonically_increasing_id()))
+    found = near_duplicates(keyed.select(F.col("__row").alias("doc_id"), "text"), width, similarity)
+    found = found.select(F.col("doc_id").alias("__row"), F.col("component_id").alias("__component"))
+    ids = keyed.select("__row", F.col("doc_id").cast("long").alias("__id"))
+    placed = durable(found.join(ids, "__row"))
+    order = F.struct(F.col("__id").isNull(), "__id", "__row")
+    first = placed.groupBy("__component").agg(F.min_by("__row", order).alias("__first"), F.count("*").alias("__n")).where("__n > 1")
+    gone = placed.join(first, "__component").where("__row <> __first").select("__row")
+    return keyed.join(gone, "__row", "left_anti").select(*docs.columns)
