@@ -62,6 +62,34 @@ def sent(values: np.ndarray, group: int, buckets: int, width: int) -> pa.Table:
 SENT = "bucket int, grp long, block binary"
 
 
+RANKED = f"{SENT}, ranks binary"
+
+
+def ranked(values: np.ndarray, ranks: np.ndarray, group: int, buckets: int) -> pa.Table:
+    """The blocks of a group's sorted distinct values, with the rank of each (a 64-bit integer)."""
+    table, at = sent(values, group, buckets, 8), edges_of(values, buckets)
+    blocks = [ranks[at[b] : at[b + 1]].astype("<i8").tobytes() for b in table.column("bucket").to_pylist()]
+    return table.append_column("ranks", pa.array(blocks, pa.binary()))
+
+
+def outranked(blocks: DataFrame) -> DataFrame:
+    """(__grp, bucket, bits): for each block, which of its values another group sent with a smaller rank; of equal
+    ranks the smaller group number counts as smaller."""
+
+    def run(key: tuple, table: pa.Table) -> pa.Table:
+        parts = [unpacked(b, 8) for b in table.column("block").to_pylist()]
+        flat = np.concatenate(parts)
+        size = [len(p) for p in parts]
+        rank = np.concatenate([np.frombuffer(b, "<i8") for b in table.column("ranks").to_pylist()])
+        order = np.lexsort((np.repeat(table.column("grp").to_numpy(), size), rank, flat))
+        later = np.zeros(len(flat), bool)
+        later[order[1:]] = flat[order[1:]] == flat[order[:-1]]
+        bits = [np.packbits(x).tobytes() for x in np.split(later, np.cumsum(size)[:-1])]
+        return pa.table({GROUP_COLUMN: table.column("grp"), "bucket": table.column("bucket"), "bits": pa.array(bits, pa.binary())})
+
+    return blocks.groupBy("bucket").applyInArrow(run, f"{GROUP_COLUMN} long, bucket int, bits binary")
+
+
 def answers(blocks: DataFrame, width: int) -> DataFrame:
     """(__grp, bucket, bits): for each block, which of its values another group sent."""
 

@@ -9,7 +9,8 @@ Each symbol carries the stretch of words that forces it to arise: whoever holds
 symbol.  A window of words is filed under its highest symbol whose forcing stretch lies inside the window
 (the leftmost of them); equal windows are filed alike, because the window alone decides.  A first exchange
 over all texts reveals which symbols file windows in two places; a second one verifies the windows of those
-symbols themselves.  A window found in two places takes all its words with it.
+symbols themselves.  A window found in two places takes all its words with it, or, with ``first``, in all
+places but the first by doc_id and position; groups then send the smallest doc_id that holds each window.
 
 Edge cases: null, empty and short texts lose nothing; the ends of a text force symbols only together with
 what lies beyond, so windows there fall back to lower symbols; long runs of one word, very long texts,
@@ -28,10 +29,12 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import textkernel as tk
-from .exchange import GROUP_COLUMN, answered, answers, dealt, first_pass, next_pass, sent
+from .exchange import GROUP_COLUMN, RANKED, SENT, answered, answers, dealt, first_pass, next_pass, outranked, ranked, sent
 
 WINDOW = 35
 FAR = np.int64(1) << 40
+#: Rank of a row without doc_id, and the column that carries ranks.
+LAST, RANK_COLUMN = np.iinfo(np.int64).max, "__rank"
 U = np.uint64
 
 
@@ -154,39 +157,80 @@ class _Group:
         return at, values, count > 1, inverse
 
 
-def without_repeats(docs: DataFrame, window: int = WINDOW, digest: bool = False) -> DataFrame:
+def _sorted(rows: pa.Table) -> pa.Table:
+    """By rank, then text, so that every pass has a group's rows in one order."""
+    return rows.take(pc.sort_indices(rows, sort_keys=[(RANK_COLUMN, "ascending"), ("text", "ascending")]))
+
+
+def _firsts(inverse: np.ndarray, n: int) -> np.ndarray:
+    """Place of the first occurrence of each of n values."""
+    out = np.zeros(n, np.int64)
+    out[inverse[::-1]] = np.arange(len(inverse))[::-1]  # the last one written is the first one there
+    return out
+
+
+def _later(g: _Group, at: np.ndarray, inverse: np.ndarray, elsewhere: np.ndarray) -> np.ndarray:
+    """Words of the windows ``at`` that are not the first of their value; ``elsewhere``: the first is in another group.
+
+    A window that overlaps the first one of its value loses only what lies beyond it."""
+    n = len(g.start)
+    first = at[_firsts(inverse, len(elsewhere))][inverse]
+    away = elsewhere[inverse]
+    gone = away | (at > first)
+    row = np.searchsorted(g.first, at, side="right")
+    same = ~away & (row == np.searchsorted(g.first, first, side="right"))
+    begin = np.where(same, np.maximum(at, first + g.window), at)[gone]
+    step = np.bincount(begin, minlength=n + 1) - np.bincount(at[gone] + g.window, minlength=n + 1)
+    return np.cumsum(step[:n]) > 0
+
+
+def without_repeats(docs: DataFrame, window: int = WINDOW, digest: bool = False, first: bool = False) -> DataFrame:
     """The rows of docs with repeated passages taken out of ``text`` (with the white space after each word), and
-    n_words, n_removed.  With ``digest``, instead (doc_id, n_words, n_removed, kept_sha256): the kept words joined by one blank."""
+    n_words, n_removed.  With ``digest``, instead (doc_id, n_words, n_removed, kept_sha256): the kept words joined by one blank.
+    With ``first``, the first occurrence of each repeated window stays: in the smallest doc_id (null last), then at the
+    smallest position."""
     if digest:
         docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     texts, buckets = dealt(docs)
+    if first:
+        texts = texts.withColumn(RANK_COLUMN, F.coalesce(F.col("doc_id").cast("long"), F.lit(int(LAST))))
 
     def files(table: pa.Table) -> np.ndarray:
         return _Group(table.select(["text"]), window).symbols()[0]
 
-    only = texts.select("text", GROUP_COLUMN) if digest else texts
+    only = texts.select("text", GROUP_COLUMN, *[RANK_COLUMN] * first) if digest else texts
     told = answers(first_pass(only, files, buckets, 6), 6)
 
     def verify(group: int, rows: pa.Table, answer: pa.Table) -> pa.Table:
         if not rows.num_rows:
-            return sent(np.zeros(0, U), group, buckets, 8)
+            return ranked(np.zeros(0, U), np.zeros(0, np.int64), group, buckets) if first else sent(np.zeros(0, U), group, buckets, 8)
+        rows = _sorted(rows) if first else rows
         g = _Group(rows.select(["text"]), window)
         names, twice = g.symbols()
         shared = twice | answered(names, answer, buckets)
-        _, values, _, _ = g.windows(names[shared])
-        return sent(values, group, buckets, 8)
+        at, values, _, inverse = g.windows(names[shared])
+        if not first:
+            return sent(values, group, buckets, 8)
+        row = np.searchsorted(g.first, at[_firsts(inverse, len(values))], side="right") - 1
+        return ranked(values, rows.column(RANK_COLUMN).to_numpy()[row], group, buckets)
 
-    found = answers(next_pass(only, told, verify, "bucket int, grp long, block binary"), 8)
+    found = outranked(next_pass(only, told, verify, RANKED)) if first else answers(next_pass(only, told, verify, SENT), 8)
     both = told.withColumn("stage", F.lit(1)).union(found.withColumn("stage", F.lit(2)))
 
     def remove(group: int, rows: pa.Table, answer: pa.Table) -> pa.Table:
+        rows = _sorted(rows) if first else rows
         g = _Group(rows.select(["text"]), window)
         stage = answer.column("stage").to_numpy()
         names, twice = g.symbols()
         shared = twice | answered(names, answer.filter(pa.array(stage == 1)), buckets)
         at, values, local, inverse = g.windows(names[shared])
-        hit = local | answered(values, answer.filter(pa.array(stage == 2)), buckets)
-        gone = tk.covered(at[hit[inverse]], window, len(g.start)) if len(at) else np.zeros(len(g.start), bool)
+        elsewhere = answered(values, answer.filter(pa.array(stage == 2)), buckets)
+        if not len(at):
+            gone = np.zeros(len(g.start), bool)
+        elif first:
+            gone = _later(g, at, inverse, elsewhere)
+        else:
+            gone = tk.covered(at[(local | elsewhere)[inverse]], window, len(g.start))
         count = np.r_[0, np.cumsum(gone)]
         n_words, n_removed = np.diff(g.first), count[g.first[1:]] - count[g.first[:-1]]
         if digest:
@@ -202,8 +246,8 @@ def without_repeats(docs: DataFrame, window: int = WINDOW, digest: bool = False)
         whole = g.buf[keep].tobytes()
         text = pa.array([whole[a:b].decode() for a, b in zip(kept[:-1].tolist(), kept[1:].tolist(), strict=True)], pa.string())
         text = pc.if_else(rows.column("text").combine_chunks().is_valid(), text, pa.scalar(None, pa.string()))
-        columns = [text if c == "text" else rows.column(c) for c in rows.column_names if c != GROUP_COLUMN]
-        names_out = [c for c in rows.column_names if c != GROUP_COLUMN]
+        columns = [text if c == "text" else rows.column(c) for c in rows.column_names if c not in (GROUP_COLUMN, RANK_COLUMN)]
+        names_out = [c for c in rows.column_names if c not in (GROUP_COLUMN, RANK_COLUMN)]
         return pa.table([*columns, pa.array(n_words), pa.array(n_removed)], names=[*names_out, "n_words", "n_removed"])
 
     if digest:

@@ -34,8 +34,9 @@ def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Passages of PASSAGE words or more that repeat are taken out; documents that keep no word go."""
-    done = recompression.without_repeats(docs, window=PASSAGE)
+    """Passages of PASSAGE words or more that repeat stay where they occur first, by doc_id and position, and are
+    taken out elsewhere; documents that keep no word go."""
+    done = recompression.without_repeats(docs, window=PASSAGE, first=True)
     return _measured(done.where("n_removed < n_words or n_removed = 0"), docs.columns)
 
 

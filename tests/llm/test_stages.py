@@ -2,7 +2,10 @@
 
 import random
 
+import pytest
+
 import corpus_pipeline as cp
+from blockskip.llm import exchange, recompression
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -57,3 +60,55 @@ def test_near_duplicates_of_documents(spark, sf_tiny):
     rows = [(r.doc_id, r.text) for r in docs.collect()]
     rows += [(None, t) for _, t in rows[::3]] + rows[::4] + [(d, rows[0][1]) for d, _ in rows[1::5]]
     assert pairs(cp.near_duplicate_stage(spark, frame(spark, rows), "")) == brute_survivors(rows)
+
+
+def brute_first(rows, k):
+    """(doc_id, kept words) of each row with a word left or without words, by doc_id, text and position."""
+    order = sorted(rows, key=lambda x: (x[0] is None, x[0] or 0, x[1] or ""))
+    texts = [(t or "").split() for _, t in order]
+    first, out = {}, []
+    for i, w in enumerate(texts):
+        for p in range(len(w) - k + 1):
+            first.setdefault(tuple(w[p : p + k]), (i, p))
+    for i, w in enumerate(texts):
+        gone = [False] * len(w)
+        for p in range(len(w) - k + 1):
+            row, at = first[tuple(w[p : p + k])]
+            if (row, at) != (i, p):
+                begin = max(p, at + k) if row == i else p
+                gone[begin : p + k] = [True] * (p + k - begin)
+        if not w or not all(gone):
+            out.append((order[i][0], " ".join(x for x, g in zip(w, gone, strict=True) if not g)))
+    return sorted(out, key=repr)
+
+
+def kept(df):
+    return sorted(((r.doc_id, " ".join((r.text or "").split())) for r in df.collect()), key=repr)
+
+
+@pytest.fixture(params=[4 << 20, 1 << 14])
+def group(request, monkeypatch):
+    """All in one group, and dealt over many."""
+    monkeypatch.setattr(exchange, "GROUP", request.param)
+    monkeypatch.setattr(exchange, "BUCKET", 4 * request.param)
+
+
+def test_substrings_keep_the_first_copy(spark, group):
+    a, b, c, d = (words(s, 60) for s in (11, 12, 13, 14))
+    rows = [(9, a + b), (5, c + a), (7, b + d), (8, a), (6, a), (3, ["again"] * 300), (4, d[:10] * 12), (2, ["short"]), (1, []), (5, d + c), (None, b), (None, b)]
+    rows += [(i, words(i, 300)) for i in range(100, 160)] + [(i + 1000, words(i, 300)[:200]) for i in range(100, 160, 2)]
+    rows = [(i, " ".join(w)) for i, w in rows] + [(20, None)]
+    got = kept(cp.substring_stage(spark, frame(spark, rows), ""))
+    assert got == brute_first(rows, cp.PASSAGE)
+    left = [t for _, t in got]
+    assert all(sum(" ".join(x) in t for t in left) == 1 for x in (a, b, c)) and (3, " ".join(["again"] * 50)) in got
+
+
+def test_substrings_of_documents(spark, sf_small, group):
+    docs = spark.read.parquet(f"{sf_small}/documents.parquet")
+    rows = [(r.doc_id, " ".join((r.text or "").split())) for r in docs.collect()]
+    rows += rows[::7] + [(i, rows[0][1]) for i, _ in rows[1::11]]
+    rows = [(i, t) for i, t in rows if t.isascii()]
+    assert kept(cp.substring_stage(spark, frame(spark, rows), "")) == brute_first(rows, cp.PASSAGE)
+    every = kept(recompression.without_repeats(frame(spark, rows), window=cp.PASSAGE).where("n_removed < n_words or n_removed = 0"))
+    assert sum(len(t.split()) for _, t in every) < sum(len(t.split()) for _, t in brute_first(rows, cp.PASSAGE))
