@@ -3,7 +3,7 @@
 Each distinct shingle set is a node.  A tree is a global sort of all nodes by a stretch of the signature
 that begins at its own place; neighbours in the sort whose common prefix reaches ``DEPTH`` values are
 candidates.  Candidates that hang together form a region.  A region of up to ``REGION`` nodes is judged
-whole, all pairs, in one task.  A larger region goes deeper: it is cut in several independent ways into
+whole, all pairs, in one task.  A larger region gets no longer prefix: it is cut in several independent ways into
 blocks that are judged whole, which joins nearly all of a dense region; what these links leave outside the
 region's main component is then held, in blocks, against every node of the region, so no candidate pair
 between components is left unjudged and none inside a component is judged for nothing.
