@@ -1,9 +1,10 @@
 """Mixing sources to target weights by weighted fair queueing.
 
 Each document of a source waits in a queue in a hashed order; its virtual finish time is the
-source's cumulative words divided by the source's target.  All queues are merged by that time and
-the merged order is cut at the total budget; the document that straddles the cut gives the words
-that fair service has reached by then.  A source may be served ``epochs`` times.
+source's cumulative words divided by the source's target.  In fluid service all queues reach
+their target at the same moment, so they are not merged: each queue is cut by itself at its target,
+rounded down to a word, and the document that straddles the cut gives the words up to it.  The virtual
+times are reported and order ``mix(ordered=True)``, but decide nothing else.  A source may be served ``epochs`` times.
 
 Edge cases: a null source is a source of its own and sorts last; null or empty text has size 0 and
 takes nothing; repeated rows are separate documents that share a place in the order; an empty table
