@@ -1,4 +1,5 @@
-"""Feature vectors as 64-bit integers: bit i says that a row satisfies feature i.  Up to 62 features fit one word."""
+"""Feature vectors: bit i says that a row satisfies feature i.  Up to 62 features are one 64-bit integer; more are an
+array of such words, and everything downstream (reduction, clustering, catalog, skip check) takes either form."""
 
 from __future__ import annotations
 
@@ -22,14 +23,15 @@ def bits(filters: list[str]) -> Column:
     return out
 
 
-def words(filters: list[str]) -> Column:
-    """More features than a word holds, as an array of words."""
-    return F.array(*[bits(filters[i : i + WORD_BITS]) for i in range(0, len(filters), WORD_BITS)])
+def word_columns(filters: list[str]) -> list[Column]:
+    """The words of the vector, one column each; a single 0 where there are no filters."""
+    return [bits(filters[i : i + WORD_BITS]) for i in range(0, len(filters), WORD_BITS)] or [F.lit(0).cast("long")]
 
 
 def with_vector(df: DataFrame, filters: list[str], name: str = "fv") -> DataFrame:
     """Augmentation: all filters of a row in one narrow pass."""
-    return df.withColumn(name, bits(filters) if len(filters) <= WORD_BITS else words(filters))
+    found = word_columns(filters)
+    return df.withColumn(name, found[0] if len(found) == 1 else F.array(*found))
 
 
 def count_vectors(df: DataFrame, keys: tuple[str, ...] = ("part_key",), name: str = "fv") -> DataFrame:
@@ -37,6 +39,20 @@ def count_vectors(df: DataFrame, keys: tuple[str, ...] = ("part_key",), name: st
     return df.groupBy(*keys, name).agg(F.count("*").alias("n"))
 
 
+def n_words(m: int) -> int:
+    return max(1, -(-m // WORD_BITS))
+
+
+def split(v: int, m: int) -> list[int]:
+    """A vector's words."""
+    return [(v >> (i * WORD_BITS)) & ((1 << WORD_BITS) - 1) for i in range(n_words(m))]
+
+
+def join(ws) -> int:
+    """The vector of its words, or of the one integer that it is."""
+    return sum(int(w) << (i * WORD_BITS) for i, w in enumerate(ws)) if hasattr(ws, "__iter__") else int(ws)
+
+
 def text(v: int, m: int) -> str:
     """Bits in feature order, first feature first."""
     return "".join(str(v >> i & 1) for i in range(m))

@@ -14,19 +14,28 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions import vectors as V
+
+#: Vectors of a date partition whose pairs are held in memory at once (2,000 squared doubles: 32 MB).  Lighter ones
+#: beyond it are merged first; all of them are placed.
 MAX_VECTORS = 2000
 
 
+def word_rows(vectors, m: int) -> np.ndarray:
+    """Vectors as rows of words."""
+    return np.array([V.split(int(v), m) for v in vectors], np.int64).reshape(len(vectors), V.n_words(m))
+
+
 def zeros(u: np.ndarray, weights: np.ndarray) -> np.ndarray:
-    """Weight of the zero bits of each vector."""
+    """Weight of the zero bits of each row of words."""
     out = np.zeros(len(u))
     for i, w in enumerate(weights):
-        out += w * ((u >> np.int64(i)) & 1 == 0)
+        out += w * ((u[:, i // V.WORD_BITS] >> np.int64(i % V.WORD_BITS)) & 1 == 0)
     return out
 
 
 def objective(unions, rows, weights, block_weight: str = "rows") -> float:
-    z = zeros(np.asarray(unions, np.int64), np.asarray(weights, float))
+    z = zeros(word_rows([V.join(u) for u in unions], len(weights)), np.asarray(weights, float))
     return float((z * np.asarray(rows)).sum() if block_weight == "rows" else z.sum())
 
 
@@ -41,7 +50,7 @@ def agglomerate(vectors, counts, weights, min_size: int, block_weight: str = "ro
     weights = np.asarray(weights, float)
     todo = sorted(zip((int(v) for v in vectors), (int(c) for c in counts), strict=True), key=lambda x: _order(x[0], m))
     members = [[v] for v, _ in todo]
-    u = np.array([v for v, _ in todo], np.int64)
+    u = word_rows([v for v, _ in todo], m)
     size = np.array([c for _, c in todo], np.int64)
     done = [ms for ms, c in zip(members, size, strict=True) if c >= min_size]
     live = np.flatnonzero(size < min_size)
@@ -112,8 +121,8 @@ def agglomerate(vectors, counts, weights, min_size: int, block_weight: str = "ro
     else:
         last = members
     if last and leftover == "absorb" and done:
-        v = int(np.bitwise_or.reduce([x for ms in last for x in ms]))
-        unions = np.array([np.bitwise_or.reduce(ms) for ms in done], np.int64)
+        v = np.bitwise_or.reduce(word_rows([x for ms in last for x in ms], m))
+        unions = np.array([np.bitwise_or.reduce(word_rows(ms, m)) for ms in done])
         done[int((zeros(unions, weights) - zeros(unions | v, weights)).argmin())] += [x for ms in last for x in ms]
         last = []
     return done + last
@@ -164,23 +173,30 @@ def route(counts: DataFrame, weights: list[float], min_size: int, block_weight:
 
     A vector too heavy for one block gets ``pieces`` blocks of its own, numbered from ``block`` on."""
     fixed = [float(w) for w in weights]
+    wide = V.n_words(len(fixed)) > 1
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         rows, number = [], 0
-        by = dict(zip(pdf["fv"].tolist(), pdf["n"].tolist(), strict=True))
+        by = {V.join(v): n for v, n in zip(pdf["fv"], pdf["n"].tolist(), strict=True)}
         for ms in method(list(by), list(by.values()), fixed, min_size, block_weight=block_weight, leftover=leftover):
             alone = len(ms) == 1 and split_oversize
             pieces = max(1, by[ms[0]] // min_size) if alone else 1
-            rows += [(v, number, by[v], pieces) for v in ms]
+            rows += [(V.split(v, len(fixed)) if wide else v, number, by[v], pieces) for v in ms]
             number += pieces
         out = pd.DataFrame(rows, columns=["fv", "block", "n", "pieces"])
         out.insert(0, "part_key", pdf["part_key"].iloc[0])
         return out
 
     kind = counts.schema["part_key"].dataType.simpleString()
-    return counts.groupBy("part_key").applyInPandas(run, f"part_key {kind}, fv long, block long, n long, pieces long")
+    return counts.groupBy("part_key").applyInPandas(run, f"part_key {kind}, fv {'array<long>' if wide else 'long'}, block long, n long, pieces long")
+
+
+def bit_or_words(column: str, words: int | None):
+    """The OR of a vector column over a group: of an integer, or word by word of an array."""
+    return F.bit_or(column) if words is None else F.array(*[F.bit_or(F.col(column)[i]) for i in range(words)])
 
 
-def union_vectors(routing: DataFrame) -> DataFrame:
+def union_vectors(routing: DataFrame, m: int = 1) -> DataFrame:
     """The OR of each block's vectors, and its rows."""
-    return routing.groupBy("part_key", "block").agg(F.bit_or("fv").alias("uv"), F.sum("n").alias("n"))
+    wide = V.n_words(m) if V.n_words(m) > 1 else None
+    return routing.groupBy("part_key", "block").agg(bit_or_words("fv", wide).alias("uv"), F.sum("n").alias("n"))

@@ -1,10 +1,14 @@
 """Layouts: rows written to blocks, and the catalog that says what each block can hold.
 
-A layout directory has one folder per version with the data files (several blocks per file, rows sorted by
-block) and catalog tables ``features`` and ``blocks``, in both one folder per batch; ``layouts`` holds one row
-per commit, naming version and last batch, so a reader sees a commit whole or not at all.  A load or append
-that failed before its commit leaves files that no reader looks at and the next attempt overwrites.  Block ids number blocks inside a date partition, and the day of
-the partition goes before them.
+A block is a unit of storage: the folder ``batch=K/day=D/block=B`` of a version holds its rows and nothing else, in
+one file.  A scan that is told which blocks to read opens no other file.  The files hold the table's own columns;
+feature vectors are used to route rows and are not stored.
+
+The catalog lies beside the data: ``features``, ``blocks`` (one row per block, written by the executors from what the
+files hold) and ``layouts`` with one row per commit, naming version and last batch, so a reader sees a commit whole or
+not at all.  A load or append that failed before its commit leaves files that no reader looks at and the next attempt
+overwrites.  Readers keep the catalog in memory: eight bytes a word of the union vector, and per zone column two
+ends and a count of nulls, for each block.
 """
 
 from __future__ import annotations
@@ -28,11 +32,17 @@ from . import cluster
 from .mining import Feature
 
 BLOCK_SPACE = 10_000_000
-BLOCK_SCHEMA = "part_key string, block long, block_id long, uv long, n long, file string, organised boolean, stats string"
-#: Rows of a routing table up to which it is broadcast; beyond, the join is shuffled.
+#: Rows of a routing table up to which it is broadcast; beyond, the join is shuffled.  Both give the same rows.
 BROADCAST_ROWS = 1_000_000
+#: Blocks that one writing task gets on average.
+BLOCKS_A_TASK = 32
+#: Quantiles by which a vector too heavy for one block is cut along a column.
+QUANTILES = 64
 ZONES = ("o_orderdate", "l_shipdate", "l_quantity", "l_discount", "l_returnflag", "l_linestatus", "o_orderpriority", "c_mktsegment",
          "c_region", "s_region", "p_type", "p_brand", "p_size")
+#: Columns of the engine, never part of the table's own.
+OWN = ("block", "block_id", "fv", "day", "batch")
+KEYS = [T.StructField("batch", T.IntegerType()), T.StructField("day", T.StringType()), T.StructField("block", T.LongType())]
 
 
 @dataclass
@@ -49,14 +59,22 @@ class Layout:
     batch: int = 0
     steps: dict[str, float] = field(default_factory=dict)
 
-    @property
-    def mask(self) -> int:
-        return (1 << len(self.features)) - 1
-
     @property
     def rows(self) -> int:
         return int(self.blocks["n"].sum())
 
+    @property
+    def data(self) -> str:
+        return f"{self.path}/v={self.version}/data"
+
+    def unions(self) -> np.ndarray:
+        """Union vectors, a row of words per block."""
+        key = (self.version, self.batch, len(self.blocks))
+        if self.__dict__.get("_unions", (None,))[0] != key:
+            words = np.array(self.blocks["uv"].tolist(), np.int64).reshape(len(self.blocks), V.n_words(len(self.features)))
+            self.__dict__["_unions"] = (key, words)
+        return self.__dict__["_unions"][1]
+
 
 def block_id(part: str = "part_key", block: str = "block"):
     return (F.datediff(F.col(part), F.lit("1970-01-01")).cast("long") * BLOCK_SPACE + F.col(block)).alias("block_id")
@@ -66,36 +84,81 @@ def weights_of(features: list[Feature], kind: str) -> list[float]:
     return [float(f.support) if kind == "support" else 1.0 for f in features]
 
 
+def own_columns(df: DataFrame) -> list[str]:
+    return [c for c in df.columns if c not in OWN]
+
+
+# --- routing -----------------------------------------------------------------------------------------
+
+
 def analyse(df: DataFrame, features: list[Feature], min_size: int, weights: str = "support", block_weight: str = "rows", leftover: str = "keep",
-            method=cluster.agglomerate, split_oversize: bool = True) -> DataFrame:
+            method=cluster.agglomerate, split_oversize: bool = True, steps: dict | None = None) -> DataFrame:
     """(part_key, fv, block, n, pieces): augmentation, reduction and clustering of all date partitions."""
+    began = time.time()
     counts = V.count_vectors(V.with_vector(df, [f.sql for f in features]))
-    return durable(cluster.route(counts, weights_of(features, weights), min_size, block_weight, leftover, method, split_oversize))
+    if steps is not None:  # timed apart, for the breakdown
+        counts = durable(counts)
+        steps["augment_reduce"] = time.time() - began
+        began = time.time()
+    out = durable(cluster.route(counts, weights_of(features, weights), min_size, block_weight, leftover, method, split_oversize))
+    if steps is not None:
+        steps["cluster"] = time.time() - began
+    return out
+
+
+def _spread(*salt) -> F.Column:
+    """A number in [0, 1) from a row's values."""
+    return F.pmod(F.xxhash64(*salt), F.lit(1 << 20)) / F.lit(float(1 << 20))
 
 
 def assign(df: DataFrame, features: list[Feature], routing: DataFrame, order_by: str | None = None) -> DataFrame:
-    """Rows with ``fv`` and ``block``; a vector with several pieces is cut into equal
-    stretches of ``order_by``, or of a hash of the row."""
+    """Rows with ``fv`` and ``block``.
+
+    A vector with several pieces is cut by a hash of the row, or along the quantiles of ``order_by``, which one
+    partial aggregation estimates for all such vectors; rows between two quantiles, or equal to several of them, are
+    spread by the hash.  No window and no sort: a vector that holds most of a month is no task of its own."""
+    names = own_columns(df)
     small = routing.count() <= BROADCAST_ROWS
-    table = routing.select(F.col("part_key").alias("__p"), F.col("fv").alias("__v"), "block", F.col("n").alias("__n"), "pieces")
-    table = F.broadcast(table) if small else table
-    rows = V.with_vector(df, [f.sql for f in features]).join(table, (F.col("part_key") == F.col("__p")) & (F.col("fv") == F.col("__v"))).drop("__p", "__v")
-    whole = rows.where("pieces = 1").drop("__n", "pieces")
-    cut = rows.where("pieces > 1")
-    order = F.col(order_by) if order_by else F.xxhash64(*[c for c in df.columns if c != "part_key"])
-    rank = F.row_number().over(Window.partitionBy("part_key", "fv").orderBy(order))
-    place = F.floor((rank - 1) * F.col("pieces") / F.col("__n"))
-    return whole.unionByName(cut.withColumn("block", F.col("block") + place.cast("long")).drop("__n", "pieces"))
-
-
-def block_table(df: DataFrame, zones: list[str], extra: list | None = None) -> DataFrame:
-    """Per block: rows, and per zone column least and greatest value and nulls."""
+    hint = F.broadcast if small else (lambda x: x)
+    rows = V.with_vector(df, [f.sql for f in features])
+    key = [F.col("part_key") == F.col("__p"), F.col("fv") == F.col("__v")]
+    table = routing.select(F.col("part_key").alias("__p"), F.col("fv").alias("__v"), "block", "pieces")
+    at = _spread(F.lit(17), *[c for c in names if c != "part_key"])
+    if order_by is not None:
+        kind = df.schema[order_by].dataType
+        value = F.unix_micros(F.col(order_by).cast("timestamp")) if isinstance(kind, T.DateType | T.TimestampType | T.TimestampNTZType) else F.col(order_by)
+        value = F.coalesce(value.cast("double"), F.lit(float("-inf")))
+        heavy = table.where("pieces > 1").select("__p", "__v")
+        cuts = (
+            rows.select("part_key", "fv", value.alias("__x")).join(hint(heavy), key).groupBy("__p", "__v")
+            .agg(F.percentile_approx("__x", [i / QUANTILES for i in range(1, QUANTILES)], 1000).alias("__cuts"))
+        )
+        table = durable(table.join(cuts, ["__p", "__v"], "left"))
+        low, high = (F.size(F.filter("__cuts", f)) for f in (lambda x: x < value, lambda x: x <= value))
+        step = low + F.floor(_spread(F.lit(18), *[c for c in names if c != "part_key"]) * (high - low + 1))
+        at = F.when(F.col("__cuts").isNull(), at).otherwise((step + at) / F.lit(float(QUANTILES)))
+    piece = F.when(F.col("pieces") > 1, F.least(F.floor(at * F.col("pieces")), F.col("pieces") - 1)).otherwise(F.lit(0)).cast("long")
+    return rows.join(hint(table), key).withColumn("block", F.col("block") + piece).select(*names, "fv", "block")
+
+
+# --- catalog of rows ---------------------------------------------------------------------------------
+
+
+def block_table(df: DataFrame, zones: list[str], unions: list, *more: str) -> DataFrame:
+    """Per block: rows, union vector, and per zone column least and greatest value and nulls; partial aggregation
+    leaves one row per task and block."""
     stats = [x for c in zones for x in (F.min(c).alias(f"lo_{c}"), F.max(c).alias(f"hi_{c}"), F.sum(F.col(c).isNull().cast("long")).alias(f"nulls_{c}"))]
-    return df.groupBy("part_key", "block").agg(F.count("*").alias("n"), *(extra or []), *stats)
+    return df.groupBy("part_key", "block", *more).agg(F.count("*").alias("n"), F.array(*unions).alias("uv"), *stats).withColumn("block_id", block_id())
+
+
+def _zones(schema: T.StructType, zones) -> dict[str, str]:
+    kinds = families(schema)
+    return {c: kinds[c] for c in (zones or ZONES) if c in kinds and kinds[c] != "any"}
 
 
-def _plain(blocks: pd.DataFrame, zones: dict[str, str]) -> pd.DataFrame:
+def plain(blocks: pd.DataFrame, zones: dict[str, str]) -> pd.DataFrame:
     """Numbers as floats (NaN, which sorts last, as infinity), times as ISO text, sorted by block."""
+    blocks = blocks.copy()
     for c, kind in zones.items():
         for side in ("lo", "hi"):
             v = blocks[f"{side}_{c}"]
@@ -105,45 +168,48 @@ def _plain(blocks: pd.DataFrame, zones: dict[str, str]) -> pd.DataFrame:
             elif kind == "temporal":
                 v = pd.to_datetime(v).dt.strftime("%Y-%m-%d %H:%M:%S.%f").str.replace(r"( 00:00:00)?\.000000$", "", regex=True)
             blocks[f"{side}_{c}"] = v
+    blocks["part_key"] = pd.to_datetime(blocks["part_key"]).dt.strftime("%Y-%m-%d")
     return blocks.sort_values("block_id").reset_index(drop=True)
 
 
 def describe(rows: DataFrame, features: list[Feature] | None = None, zones: list[str] | None = None, name: str = "") -> Layout:
-    """The catalog of rows that carry part_key, block and, with features, fv; nothing is written."""
-    kinds = families(rows.schema)
-    use = {c: kinds[c] for c in (zones or ZONES) if c in kinds}
-    uv = F.bit_or("fv") if features else F.lit(0).cast("long")
-    got = block_table(rows, list(use), [F.max(F.lit(0)).alias("__z") if not features else uv.alias("uv")]).withColumn("block_id", block_id())
-    blocks = got.toPandas()
-    if not features:
-        blocks = blocks.rename(columns={"__z": "uv"})
-    blocks["organised"], blocks["file"] = True, None
-    return Layout(features or [], _plain(blocks, use), use, rows.schema, name=name)
-
-
-def write(rows: DataFrame, path: str, version: int, features: list[Feature], zones: list[str] | None = None, name: str = "", blocks_per_file: int = 4096,
-          organised: bool = True, keep_vectors: bool = False, commit: bool = True, batch: int = 0) -> Layout:
-    """Writes rows that carry part_key and block (and fv) as one batch, in place of an earlier attempt at it; reads that
-    batch's own statistics back; commits."""
+    """The catalog of rows that carry part_key and block; nothing is written."""
+    features = features or []
+    use = _zones(rows.schema, zones)
+    unions = [F.bit_or(w) for w in V.word_columns([f.sql for f in features])]
+    blocks = block_table(rows, list(use), unions).toPandas()
+    blocks["organised"], blocks["batch"] = True, 0
+    kept = [f for f in rows.schema.fields if f.name not in OWN]
+    return Layout(features, plain(blocks, use), use, T.StructType(kept), name=name)
+
+
+def write(rows: DataFrame, path: str, version: int, features: list[Feature], zones: list[str] | None = None, name: str = "", organised: bool = True,
+          commit: bool = True, batch: int = 0, order_by: str | None = None, blocks: int | None = None) -> Layout:
+    """Writes rows that carry part_key and block as one batch, in place of an earlier attempt at it, a block a file;
+    has the executors write what those files hold to the catalog; commits.
+
+    ``blocks``: about how many there are, if known; it sets the number of writing tasks.  The exchange is keyed by
+    block, so one date partition is written by as many tasks as it has blocks for."""
     spark, started = rows.sparkSession, time.time()
-    has = "fv" in rows.columns
-    data = rows.withColumn("block_id", block_id()).withColumn("__file", F.floor(F.col("block") / blocks_per_file)).withColumn("day", F.date_format("part_key", "yyyy-MM-dd"))
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    data = data.repartition(parts, "day", "__file").sortWithinPartitions("day", "block_id").drop("__file")
-    where = f"{path}/v={version}/data/batch={batch}"
-    data.write.partitionBy("day").mode("overwrite").parquet(where)
-    seconds = {"route_and_write": time.time() - started}
+    names, use = own_columns(rows), _zones(rows.schema, zones)
+    schema = T.StructType([f for f in rows.schema.fields if f.name in names])
+    if blocks is None:
+        blocks = rows.agg(F.approx_count_distinct(F.struct("part_key", "block"))).first()[0]
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-blocks // BLOCKS_A_TASK))
+    data = rows.select(*names, F.date_format("part_key", "yyyy-MM-dd").alias("day"), "block").repartition(parts, "day", "block")
+    data = data.sortWithinPartitions("day", "block", *([order_by] if order_by else []))
+    layout = Layout(features, pd.DataFrame(), use, schema, path, version, name, batch)
+    data.write.partitionBy("day", "block").mode("overwrite").parquet(f"{layout.data}/batch={batch}")
+    layout.steps["route_and_write"] = time.time() - started
     started = time.time()
-    back = spark.read.parquet(where).withColumn("file", F.col("_metadata.file_path"))
-    kinds = families(rows.schema)
-    use = {c: kinds[c] for c in (zones or ZONES) if c in kinds}
-    uv = F.bit_or("fv") if has and features and organised else F.lit((1 << len(features)) - 1).cast("long")
-    stats = [x for c in use for x in (F.min(c).alias(f"lo_{c}"), F.max(c).alias(f"hi_{c}"), F.sum(F.col(c).isNull().cast("long")).alias(f"nulls_{c}"))]
-    blocks = back.groupBy("part_key", "block", "block_id", "file").agg(F.count("*").alias("n"), (uv if has and features and organised else F.max(uv)).alias("uv"), *stats).toPandas()
-    blocks["organised"] = organised
-    kept = [f for f in back.schema.fields if f.name not in ("day", "file", *(() if keep_vectors else ("fv",)))]
-    layout = Layout(features, _plain(blocks, use), use, T.StructType(kept), path, version, name, batch)
-    layout.steps = seconds | {"catalog": time.time() - started}
+    back = spark.read.schema(T.StructType([*schema.fields, *KEYS[1:]])).parquet(f"{layout.data}/batch={batch}")
+    full = V.split((1 << len(features)) - 1, len(features))
+    unions = [F.bit_or(w) for w in V.word_columns([f.sql for f in features])] if organised else [F.max(F.lit(w).cast("long")) for w in full]
+    table = block_table(back, list(use), unions).withColumn("organised", F.lit(organised))
+    at = f"{path}/v={version}/blocks/batch={batch}"
+    table.write.mode("overwrite").parquet(at)
+    layout.blocks = plain(spark.read.parquet(at).toPandas().assign(batch=batch), use)
+    layout.steps["catalog"] = time.time() - started
     if commit:
         save(spark, layout)
     return layout
@@ -152,28 +218,26 @@ def write(rows: DataFrame, path: str, version: int, features: list[Feature], zon
 def load(df: DataFrame, features: list[Feature], path: str, min_size: int, version: int = 1, weights: str = "support", block_weight: str = "rows",
          leftover: str = "keep", order_by: str | None = None, zones: list[str] | None = None, name: str = "features", method=cluster.agglomerate) -> Layout:
     """The whole loading workflow on rows that carry part_key."""
-    started = time.time()
-    routing = analyse(df, features, min_size, weights, block_weight, leftover, method)
-    steps = {"augment_reduce_cluster": time.time() - started}
-    layout = write(assign(df, features, routing, order_by), path, version, features, zones, name)
+    steps: dict[str, float] = {}
+    routing = analyse(df, features, min_size, weights, block_weight, leftover, method, steps=steps)
+    layout = write(assign(df, features, routing, order_by), path, version, features, zones, name, order_by=order_by, blocks=pieces(routing))
     layout.steps = steps | layout.steps
     return layout
 
 
-# --- catalog ---------------------------------------------------------------------------------------
+def pieces(routing: DataFrame) -> int:
+    return routing.groupBy("part_key", "block").agg(F.max("pieces").alias("k")).agg(F.coalesce(F.sum("k"), F.lit(1))).first()[0]
+
+
+# --- commits -----------------------------------------------------------------------------------------
 
 
-def save(spark: SparkSession, layout: Layout, blocks: pd.DataFrame | None = None) -> None:
-    """Catalog tables of a batch (``blocks``: its own, all by default), then the one row that makes it current."""
+def save(spark: SparkSession, layout: Layout) -> None:
+    """Features of a version, then the one row that makes a batch current."""
     at = f"{layout.path}/v={layout.version}"
     if layout.batch == 0:
         rows = [(i, i, to_json(f.cnf), f.sql, f.support) for i, f in enumerate(layout.features)]
         spark.createDataFrame(rows, "feature_id int, bit int, cnf string, sql string, support long").coalesce(1).write.mode("overwrite").parquet(f"{at}/features")
-    b = layout.blocks if blocks is None else blocks
-    stats = b[[c for c in b.columns if c.startswith(("lo_", "hi_", "nulls_"))]].to_dict("records")
-    table = pd.DataFrame({"part_key": b["part_key"].astype(str), "block": b["block"], "block_id": b["block_id"], "uv": b["uv"], "n": b["n"], "file": b["file"], "organised": b["organised"],
-                          "stats": [json.dumps(s, default=str) for s in stats]})
-    spark.createDataFrame(table, BLOCK_SCHEMA).write.mode("overwrite").parquet(f"{at}/blocks/batch={layout.batch}")
     row = [(layout.name, layout.version, layout.batch, json.dumps(layout.zones), layout.schema.json(), len(layout.features), time.time())]
     columns = "layout string, version int, last_batch int, zones string, schema string, num_features int, valid_from double"
     spark.createDataFrame(row, columns).coalesce(1).write.mode("append").parquet(f"{layout.path}/layouts")
@@ -185,34 +249,46 @@ def versions(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.parquet(f"{path}/layouts").withColumn("valid_to", F.lead("valid_from").over(w)).withColumn("current", F.col("valid_to").isNull())
 
 
+def assemble(path: str, commits: pd.DataFrame, version: int | None, read) -> Layout:
+    """A layout from its catalog tables; ``read`` gives the pandas frame of a path."""
+    known = commits if version is None else commits[commits["version"] == version]
+    row = known.sort_values(["version", "last_batch", "valid_from"]).iloc[-1]
+    at = f"{path}/v={row['version']}"
+    found = read(f"{at}/features").sort_values("bit")
+    features = [Feature(from_json(c), int(s)) for c, s in zip(found["cnf"], found["support"], strict=True)]
+    blocks = read(f"{at}/blocks")
+    blocks["batch"] = blocks["batch"].astype(int)
+    zones = json.loads(row["zones"])
+    blocks = plain(blocks[blocks["batch"] <= row["last_batch"]], zones)
+    return Layout(features, blocks, zones, T.StructType.fromJson(json.loads(row["schema"])), path, int(row["version"]), row["layout"], int(row["last_batch"]))
+
+
 def open_layout(spark: SparkSession, path: str, version: int | None = None) -> Layout:
     """The current version, or a given one, from its catalog."""
-    known = spark.read.parquet(f"{path}/layouts")
-    row = (known if version is None else known.where(F.col("version") == version)).orderBy(F.desc("version"), F.desc("valid_from")).first()
-    at = f"{path}/v={row.version}"
-    features = [Feature(from_json(r.cnf), r.support) for r in spark.read.parquet(f"{at}/features").orderBy("bit").collect()]
-    b = spark.read.schema(BLOCK_SCHEMA + ", batch int").parquet(f"{at}/blocks").where(F.col("batch") <= row.last_batch).drop("batch").toPandas()
-    stats = pd.DataFrame([json.loads(s) for s in b.pop("stats")], index=b.index)
-    zones = json.loads(row.zones)
-    blocks = pd.concat([b, stats], axis=1)
-    for c, kind in zones.items():
-        if kind == "numeric":
-            for side in ("lo", "hi"):
-                blocks[f"{side}_{c}"] = blocks[f"{side}_{c}"].astype(float)
-    return Layout(features, blocks.sort_values("block_id").reset_index(drop=True), zones, T.StructType.fromJson(json.loads(row.schema)), path, row.version, row.layout, row.last_batch)
+    return assemble(path, spark.read.parquet(f"{path}/layouts").toPandas(), version, lambda p: spark.read.parquet(p).toPandas())
 
 
-def append(spark: SparkSession, layout: Layout, df: DataFrame, min_size: int, **options) -> Layout:
-    """A batch of new date partitions joins the layout; files of other partitions stay as they are."""
+def append(spark: SparkSession, layout: Layout, df: DataFrame, min_size: int, order_by: str | None = None, **options) -> Layout:
+    """A batch joins the layout; the files that are there stay as they are.  A date partition that it adds to numbers
+    its new blocks after the old ones."""
     routing = analyse(df, layout.features, min_size, **options)
-    part = write(assign(df, layout.features, routing), layout.path, layout.version, layout.features, list(layout.zones), layout.name, commit=False, batch=layout.batch + 1)
-    save(spark, part)
+    rows = assign(df, layout.features, routing, order_by)
+    taken = layout.blocks.groupby("part_key")["block"].max()
+    days = spark.createDataFrame([(d, int(b) + 1) for d, b in taken.items()] or [("", 0)], "__day string, __first long")  # a row per date partition
+    rows = rows.join(days, F.date_format("part_key", "yyyy-MM-dd") == F.col("__day"), "left")
+    rows = rows.withColumn("block", F.col("block") + F.coalesce("__first", F.lit(0))).drop("__day", "__first")
+    part = write(rows, layout.path, layout.version, layout.features, list(layout.zones), layout.name, batch=layout.batch + 1, order_by=order_by, blocks=pieces(routing))
     layout.blocks = pd.concat([layout.blocks, part.blocks], ignore_index=True).sort_values("block_id").reset_index(drop=True)
     layout.batch = part.batch
     return layout
 
 
+def all_rows(spark: SparkSession, layout: Layout) -> DataFrame:
+    """Every committed row with its block."""
+    return spark.read.schema(T.StructType([*layout.schema.fields, *KEYS])).parquet(layout.data).where(F.col("batch") <= layout.batch)
+
+
 def reorganise(spark: SparkSession, layout: Layout, features: list[Feature], min_size: int, **options) -> Layout:
     """A new version of the same rows for a changed workload; readers of the old version go on until they reopen."""
-    rows = spark.read.schema(layout.schema).parquet(*sorted(set(layout.blocks["file"]))).drop("block", "block_id", "fv")
+    rows = all_rows(spark, layout).select(*layout.schema.names)
     return load(rows, features, layout.path, min_size, version=layout.version + 1, zones=list(layout.zones), name=layout.name, **options)

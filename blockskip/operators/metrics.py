@@ -57,12 +57,14 @@ def skip_overhead(layout: Layout, queries: list[P.Conjunction]) -> dict[str, flo
 
 
 def objective(layout: Layout, weights: str = "support", block_weight: str = "rows") -> float:
-    return cluster.objective(layout.blocks["uv"], layout.blocks["n"], weights_of(layout.features, weights), block_weight)
+    return cluster.objective(layout.unions(), layout.blocks["n"], weights_of(layout.features, weights), block_weight)
 
 
 def block_sizes(layout: Layout, min_size: int) -> dict[str, float]:
+    """Rows per block.  A cluster reaches ``min_size``, but for one per date partition; the pieces of a vector that is cut
+    hold it on average, so a block counts as undersized below half of it."""
     n = layout.blocks["n"]
-    under = layout.blocks[n < min_size].groupby("part_key").size()
+    under = layout.blocks[2 * n < min_size].groupby("part_key").size()
     return {"blocks": len(n), "least": int(n.min()), "mean": float(n.mean()), "most": int(n.max()), "undersized_per_partition": int(under.max()) if len(under) else 0}
 
 
@@ -95,7 +97,6 @@ def load_breakdown(layout: Layout) -> dict[str, float]:
 def scan_metrics(df: DataFrame) -> dict[str, int]:
     """Files, rows and bytes that the executed plan's scans really read; runs the query."""
     df.collect()
-    plan = df._jdf.queryExecution().executedPlan()
     out = {"numFiles": 0, "numOutputRows": 0, "filesSize": 0}
 
     def walk(node):
@@ -104,7 +105,7 @@ def scan_metrics(df: DataFrame) -> dict[str, int]:
             return walk(node.executedPlan())
         if "QueryStage" in name:
             return walk(node.plan())
-        if name.startswith("Scan"):
+        if name.startswith(("Scan", "BatchScan", "InMemoryTableScan")):
             for k in out:
                 m = node.metrics().get(k)
                 if m.isDefined():
@@ -114,10 +115,22 @@ def scan_metrics(df: DataFrame) -> dict[str, int]:
             walk(it.next())
         return None
 
-    walk(plan)
+    walk(df._jdf.queryExecution().executedPlan())
     return out
 
 
+def rows_read(df: DataFrame) -> int:
+    """Rows that the scan reads of the blocks it was given: Parquet's own filters, which leave out more inside a file,
+    are off for the run."""
+    conf, key = df.sparkSession.conf, "spark.sql.parquet.filterPushdown"
+    before = conf.get(key)
+    conf.set(key, "false")
+    try:
+        return scan_metrics(df.agg(F.count("*")))["numOutputRows"]
+    finally:
+        conf.set(key, before)
+
+
 def false_skips(spark: SparkSession, layout: Layout, df: DataFrame, conditions: list[str], **how) -> int:
     """Rows that the skipping scan loses or invents against the full table, as multisets; must be 0."""
     lost = 0

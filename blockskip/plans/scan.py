@@ -1,71 +1,84 @@
-"""Skip-aware scans: the query's own filter decides which files and blocks are opened; the rest of its plan is untouched."""
+"""Skip-aware scans: the query's own filter decides which blocks are opened; the rest of its plan is untouched.
+
+The kept blocks reach the scan as one binary literal, a byte per block, and an expression over the folder columns that
+looks a block up in it.  Spark takes it as a partition filter, so it is answered on the driver, over the file listing
+that the session made once, for any number of stretches; the scan's files are exactly the kept blocks'."""
 
 from __future__ import annotations
 
 import re
+from dataclasses import replace
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..functions import predicates as P
+from ..functions import vectors as V
+from ..operators import layout as L
 from ..operators.layout import Layout
 from . import skipping, sqlfilters
 
-#: Stretches of block ids that a filter spells out; beyond, only files are chosen.
-MAX_STRETCHES = 24
-#: Days that a filter spells out; with more, the first and last bound them.
-MAX_DAYS = 400
+#: Bytes of the literal up to which it is used; a catalog so sparse that it would be larger has its folders named instead.
+LITERAL_BYTES = 16_000_000
 
 
-def _base(spark: SparkSession, layout: Layout) -> DataFrame | None:
-    """The data folder of a layout's version as a relation, listed once; None if its files lie elsewhere too."""
-    folder = f"{layout.path}/v={layout.version}/data/"
-    tail = folder.split(":", 1)[-1].lstrip("/")
-    if not layout.blocks["file"].map(lambda f: tail in f).all():
-        return None
-    key = (spark.sparkContext.applicationId, layout.version, layout.batch)
+def base(spark: SparkSession, layout: Layout) -> DataFrame:
+    """All blocks of a layout as a relation, listed once a session and commit."""
+    key = (spark.sparkContext.applicationId, layout.path, layout.version, layout.batch)
     if layout.__dict__.get("_base_key") != key:
-        dealt = [T.StructField("batch", T.IntegerType()), T.StructField("day", T.StringType())]
-        base = spark.read.schema(T.StructType([*layout.schema.fields, *dealt])).parquet(folder)
-        layout.__dict__["_base"] = base.where(F.col("batch") <= layout.batch)  # what an append left without committing is not read
+        layout.__dict__["_base"] = L.all_rows(spark, layout)
         layout.__dict__["_base_key"] = key
     return layout.__dict__["_base"]
 
 
+def _places(layout: Layout) -> tuple[np.ndarray, F.Column, int]:
+    """Each block's place in the literal, the expression that finds it from the folder's names, and the literal's size."""
+    days = pd.to_datetime(layout.blocks["part_key"])
+    day = F.to_date("day")
+    if (days.dt.day == 1).all():
+        number, column = days.dt.year * 12 + days.dt.month, F.year(day) * 12 + F.month(day)
+    else:
+        number, column = (days - pd.Timestamp("1970-01-01")).dt.days, F.datediff(day, F.lit("1970-01-01"))
+    first, stride = int(number.min()), int(layout.blocks["block"].max()) + 1
+    size = (int(number.max()) - first + 1) * stride
+    return ((number - first) * stride + layout.blocks["block"]).to_numpy(np.int64), (column - first) * stride + F.col("block"), size
+
+
+def _kept(spark: SparkSession, layout: Layout, keep: np.ndarray) -> DataFrame:
+    rows = base(spark, layout)
+    if keep.all():
+        return rows
+    if "_places" not in layout.__dict__ or layout.__dict__["_places"][0] != (layout.batch, len(layout.blocks)):
+        layout.__dict__["_places"] = ((layout.batch, len(layout.blocks)), _places(layout))
+    at, place, size = layout.__dict__["_places"][1]
+    if size > LITERAL_BYTES:
+        kept = layout.blocks[keep]
+        folders = [f"{layout.data}/batch={k}/day={d}/block={b}" for k, d, b in zip(kept["batch"], kept["part_key"], kept["block"], strict=True)]
+        return spark.read.schema(rows.schema).option("basePath", layout.data).parquet(*folders)
+    flags = np.zeros(size, np.uint8)
+    flags[at[keep]] = 1
+    return rows.where(F.substring(F.lit(bytearray(flags.tobytes())), place.cast("int") + 1, F.lit(1)) == F.lit(bytearray(b"\x01")))
+
+
 def relation(spark: SparkSession, layout: Layout, q: P.Conjunction, use_features: bool = True, use_ranges: bool = True) -> DataFrame:
     """The blocks that may hold a row passing q, as a relation of the table's own columns."""
+    if "_cache" in layout.__dict__:
+        rows, qv = layout.__dict__["_cache"], skipping.query_vector(q, layout.features) if use_features else -1
+        for i in range(len(layout.features)):
+            rows = rows if qv >> i & 1 else rows.where(F.col(f"__u{i}") == 1)
+        return rows.select(*layout.schema.names)
     keep = skipping.plan(layout, q, use_features, use_ranges)
-    names = [f.name for f in layout.schema.fields if f.name not in ("block", "block_id", "fv")]
-    kept = layout.blocks[keep]
-    if not len(kept):
-        return spark.createDataFrame([], layout.schema).select(*names)
-    base = _base(spark, layout)
-    if base is None:
-        df = spark.read.schema(layout.schema).parquet(*sorted(set(kept["file"])))
-    else:
-        # only days of committed blocks are read; partition pruning needs no new listing
-        days = sorted(set(kept["part_key"].astype(str).str[:10]))
-        df = base.where(F.col("day").isin(days) if len(days) <= MAX_DAYS else F.col("day").between(days[0], days[-1]))
-    ids = kept["block_id"].to_numpy(np.int64)
-    there = layout.blocks[layout.blocks["file"].isin(set(kept["file"]))]["block_id"].to_numpy(np.int64)
-    if len(there) > len(ids):
-        # stretches of kept blocks between blocks that are left out: Parquet prunes row groups by them
-        at = np.searchsorted(there, ids)
-        cut = np.flatnonzero(np.diff(at) > 1)
-        heads, tails = ids[np.r_[0, cut + 1]], ids[np.r_[cut, len(ids) - 1]]
-        if len(heads) <= MAX_STRETCHES:
-            cond = F.lit(False)
-            for a, b in zip(heads.tolist(), tails.tolist(), strict=True):
-                cond = cond | (F.col("block_id") == a if a == b else F.col("block_id").between(a, b))
-            df = df.where(cond)
-    return df.select(*names)
+    if not keep.any():
+        return spark.createDataFrame([], layout.schema)
+    return _kept(spark, layout, keep).select(*layout.schema.names)
 
 
 def read(spark: SparkSession, layout: Layout, condition: str, **how) -> DataFrame:
     """Rows that pass a condition.  The condition stays above the scan, so a block kept for nothing costs only time."""
-    q = sqlfilters.condition(spark, condition, layout.zones | sqlfilters.families(layout.schema))
+    q = sqlfilters.condition(spark, condition, sqlfilters.families(layout.schema))
     return relation(spark, layout, q, **how).where(condition)
 
 
@@ -77,3 +90,25 @@ def sql(spark: SparkSession, text: str, layouts: dict[str, Layout], **how) -> Da
             q = sqlfilters.extract(spark, text, kinds, set(kinds))
             relation(spark, layout, q, **how).createOrReplaceTempView(name)
     return spark.sql(text)
+
+
+def memory_resident(spark: SparkSession, layout: Layout) -> Layout:
+    """The layout with its rows persisted in order of block, in column batches of about half a block, each row beside
+    its block's union bits.  A scan of what is returned asks for the bits that its query vector has at 0, and Spark's own
+    statistics of cached batches then leave out blocks by feature as they do by value range; ``release`` ends it."""
+    out, key = replace(layout), "spark.sql.inMemoryColumnarStorage.batchSize"
+    before, m = spark.conf.get(key), len(layout.features)
+    spark.conf.set(key, str(max(1, layout.rows // max(1, 2 * len(layout.blocks)))))
+    unions = [V.join(u) for u in layout.unions()]
+    table = pd.DataFrame({"batch": layout.blocks["batch"], "day": layout.blocks["part_key"], "block": layout.blocks["block"],
+                          **{f"__u{i}": [u >> i & 1 for u in unions] for i in range(m)}})
+    bits = spark.createDataFrame(table, T.StructType([*L.KEYS, *[T.StructField(f"__u{i}", T.ByteType()) for i in range(m)]]))
+    rows = base(spark, layout).join(bits, ["batch", "day", "block"]).repartitionByRange(2 * spark.sparkContext.defaultParallelism, "day", "block")
+    out.__dict__["_cache"] = rows.sortWithinPartitions("day", "block").drop("batch", "day", "block").persist()
+    out.__dict__["_cache"].count()
+    spark.conf.set(key, before)
+    return out
+
+
+def release(layout: Layout) -> None:
+    layout.__dict__.pop("_cache").unpersist()

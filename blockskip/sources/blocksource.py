@@ -1,31 +1,39 @@
 """A Python Data Source over a layout: pushed filters choose the blocks, Spark keeps them above the scan.
 
-Register with ``spark.dataSource.register(BlockSource)`` and set spark.sql.python.filterPushdown.enabled.
-ORs are not pushed to Python sources; ``plans.scan`` covers them.
+Register with ``spark.dataSource.register(BlockSource)``, set spark.sql.python.filterPushdown.enabled, and load with
+the option ``path`` (and ``version``, the current one by default).  The catalog is read from the layout's own tables,
+not passed along.  Files are opened through Arrow's file systems, chosen by the path's scheme (local, HDFS, S3, GCS);
+another scheme is an error here, and ``plans.scan``, which reads through Spark, serves it.  ORs are not pushed to
+Python sources; ``plans.scan`` covers them too.  Times come back as the files hold them.
 """
 
 from __future__ import annotations
 
-import pickle
-from base64 import b64decode, b64encode
-from dataclasses import replace
-
+import pandas as pd
 import pyarrow.dataset as ds
+from pyarrow import fs
 from pyspark.sql import datasource as D
 
 from ..functions import predicates as P
+from ..operators import layout as L
 from ..operators.layout import Layout
 from ..plans import skipping
 
 
-def encoded(layout: Layout) -> str:
-    """The catalog as an option value; it holds blocks and features, never rows."""
-    return b64encode(pickle.dumps(replace(layout))).decode()  # a copy without session state
+def _opened(path: str):
+    """The file system of a path, and the path within it."""
+    return fs.FileSystem.from_uri(path.replace("file:///", "/").replace("file:/", "/") if path.startswith("file:") else path)
+
+
+def _frame(path: str) -> pd.DataFrame:
+    """A catalog table, with the batch of its folder where it has one."""
+    system, at = _opened(path)
+    return ds.dataset(at, filesystem=system, partitioning="hive", format="parquet").to_table().to_pandas()
 
 
 class _Part(D.InputPartition):
-    def __init__(self, file: str, ids: list[int]):
-        self.file, self.ids = file, ids
+    def __init__(self, folders: list[str]):
+        self.folders = folders
 
 
 class _Reader(D.DataSourceReader):
@@ -43,16 +51,19 @@ class _Reader(D.DataSourceReader):
                 self.q.append((P.one_of(col, f.value, family),))
             yield f  # Spark filters the rows again
 
+    def kept(self) -> pd.DataFrame:
+        return self.layout.blocks[skipping.plan(self.layout, P.canonical(self.q))]
+
     def partitions(self):
-        kept = self.layout.blocks[skipping.plan(self.layout, P.canonical(self.q))]
-        return [_Part(file, g["block_id"].tolist()) for file, g in kept.groupby("file")] or [_Part("", [])]
+        kept = self.kept()
+        folders = [f"{self.layout.data}/batch={k}/day={d}/block={b}" for k, d, b in zip(kept["batch"], kept["part_key"], kept["block"], strict=True)]
+        return [_Part(folders[i : i + L.BLOCKS_A_TASK]) for i in range(0, len(folders), L.BLOCKS_A_TASK)] or [_Part([])]
 
     def read(self, partition):
-        names = [f.name for f in self.layout.schema.fields if f.name not in ("block", "block_id", "fv")]
-        if partition.file:
-            path = partition.file.removeprefix("file://")
-            path = path if path.startswith("//") is False else path[1:]
-            yield from ds.dataset(path).to_batches(columns=names, filter=ds.field("block_id").isin(partition.ids))
+        names = self.layout.schema.names
+        for folder in partition.folders:
+            system, at = _opened(folder)
+            yield from ds.dataset(at, filesystem=system, format="parquet").to_batches(columns=names)
 
 
 class BlockSource(D.DataSource):
@@ -61,11 +72,11 @@ class BlockSource(D.DataSource):
         return "blocks"
 
     def _layout(self) -> Layout:
-        return pickle.loads(b64decode(self.options["layout"]))
+        path, version = self.options["path"], self.options.get("version")
+        return L.assemble(path, _frame(f"{path}/layouts"), None if version is None else int(version), _frame)
 
     def schema(self):
-        s = self._layout().schema
-        return type(s)([f for f in s.fields if f.name not in ("block", "block_id", "fv")])
+        return self._layout().schema
 
     def reader(self, schema):
         return _Reader(self._layout())

@@ -25,7 +25,7 @@ def denorm(spark, sf_tiny):
 @pytest.fixture(scope="module")
 def layout(spark, denorm, tmp_path_factory):
     fs = [mining.Feature(sqlfilters.condition(spark, f), 1) for f in FEATURES]
-    return L.load(denorm, fs, str(tmp_path_factory.mktemp("layout")), 10)
+    return L.load(denorm, fs, str(tmp_path_factory.mktemp("layout")), 30)
 
 
 def test_six_vectors():
@@ -87,8 +87,15 @@ def test_filters_round_trip(spark, denorm):
     for q in workload.generate(4, 1, "x"):
         cnf = sqlfilters.extract(spark, q["sql"])
         assert denorm.where(q["where"]).count() == denorm.where(P.to_sql(cnf)).count()
-    assert sqlfilters.extract(spark, "SELECT * FROM t LEFT JOIN u ON t.a = u.a WHERE b = 1") != ()
-    assert sqlfilters.extract(spark, "SELECT * FROM (SELECT *, row_number() OVER (ORDER BY a) rn FROM t) WHERE b = 1") != None  # noqa: E711
+    has = lambda text: [a.col for (a,) in sqlfilters.extract(spark, text)]
+    assert has("SELECT a, sum(c) FROM t JOIN u ON t.k = u.k WHERE b = 1 GROUP BY a ORDER BY a LIMIT 3") == ["b"]
+    assert has("SELECT * FROM (SELECT a, b FROM t WHERE c < 2) x WHERE b = 1") == ["b", "c"]
+    # filters above what makes other rows of them are not the relation's
+    assert has("SELECT * FROM t LEFT JOIN u ON t.a = u.a WHERE b = 1") == []
+    assert has("SELECT * FROM (SELECT *, row_number() OVER (ORDER BY a) rn FROM t) WHERE b = 1") == []
+    assert has("SELECT * FROM (SELECT * FROM t ORDER BY a LIMIT 10) WHERE b = 1") == []
+    assert has("SELECT * FROM (SELECT a, count(*) AS b FROM t GROUP BY a) WHERE b = 1") == []
+    assert has("SELECT * FROM (SELECT a + 1 AS b FROM t WHERE c = 2) WHERE b = 1") == ["c"]
 
 
 def test_no_false_skips(spark, denorm, layout):
@@ -103,17 +110,64 @@ def test_no_false_skips(spark, denorm, layout):
 
 def test_layout_invariants(spark, denorm, layout):
     assert layout.rows == denorm.count()
-    assert metrics.block_sizes(layout, 10)["undersized_per_partition"] <= 1
-    back = spark.read.parquet(*sorted(set(layout.blocks["file"])))
-    again = V.with_vector(back.drop("fv"), FEATURES).groupBy("block_id").agg(F.bit_or("fv").alias("uv")).toPandas().sort_values("block_id")
-    assert again["uv"].tolist() == layout.blocks["uv"].tolist()
+    assert metrics.block_sizes(layout, 30)["undersized_per_partition"] <= 1
+    back = L.all_rows(spark, layout).withColumn("block_id", L.block_id("day"))
+    again = V.with_vector(back, FEATURES).groupBy("block_id").agg(F.bit_or("fv").alias("uv")).toPandas().sort_values("block_id")
+    assert again["uv"].tolist() == layout.unions()[:, 0].tolist()
+    assert "fv" not in spark.read.parquet(layout.data).columns
+    files = spark.read.parquet(layout.data).select(F.input_file_name().alias("f"), "day", "block").distinct()
+    assert files.count() == len(layout.blocks)  # a block a file
+
+
+def test_scan_opens_the_kept_blocks_only(spark, denorm, layout):
+    """What the executed scan reads is what the catalog says, block for block."""
+    for q in QUERIES:
+        claimed = int(metrics.tuples_scanned(layout, [sqlfilters.condition(spark, q)])[0])
+        assert metrics.rows_read(scan.read(spark, layout, q)) == claimed
+    assert metrics.rows_read(scan.read(spark, layout, "l_quantity < 5")) < layout.rows
+    resident = scan.memory_resident(spark, layout)
+    for q in QUERIES:
+        assert scan.read(spark, resident, q).count() == denorm.where(q).count()
+    assert metrics.rows_read(scan.read(spark, resident, "l_quantity < 5")) < layout.rows
+    scan.release(resident)
+
+
+def test_heavy_vector_is_cut_without_a_hot_task(spark, denorm):
+    """One vector holds nearly all rows of each month: its pieces are of even size, along a column or by hash."""
+    fs = [mining.Feature(sqlfilters.condition(spark, "l_quantity < 2 AND l_discount = 0.05 AND l_tax = 0.03"), 1)]
+    month = denorm.withColumn("part_key", F.lit("2000-01-01").cast("timestamp_ntz"))
+    for order in ("l_shipdate", None):
+        got = L.assign(month, fs, L.analyse(month, fs, 200), order)
+        n = [r["count"] for r in got.groupBy("block").count().collect()]
+        assert sum(n) == month.count() and len(n) >= 29 and max(n) < 320
+        plan = got._jdf.queryExecution().executedPlan().toString()
+        assert "Window" not in plan
+    # many ties: a column of two values still gives even pieces
+    got = L.assign(month.withColumn("flag", F.col("l_linenumber") % 2), fs, L.analyse(month, fs, 200), "flag")
+    assert max(r["count"] for r in got.groupBy("block").count().collect()) < 330
+
+
+def test_more_features_than_a_word(spark, denorm, tmp_path):
+    """Seventy features, end to end."""
+    texts = [f"l_quantity = {i}" for i in range(1, 51)] + [f"p_size = {i}" for i in range(1, 21)]
+    fs = [mining.Feature(sqlfilters.condition(spark, t), 1 + i % 3) for i, t in enumerate(texts)]
+    some = denorm.where("o_orderdate < '1995-07-01'")
+    lay = L.load(some, fs, str(tmp_path), 40)
+    opened = L.open_layout(spark, str(tmp_path))
+    assert lay.unions().shape == (len(lay.blocks), 2) and (opened.unions() == lay.unions()).all()
+    asked = ["l_quantity = 7", "p_size = 20 AND l_quantity = 50", "p_size = 3"]
+    assert metrics.false_skips(spark, opened, some, asked) == 0
+    n = metrics.tuples_scanned(opened, [sqlfilters.condition(spark, q) for q in asked], use_ranges=False)
+    assert (n < opened.rows).all()
+    shown = skipping.explain(spark, opened, sqlfilters.condition(spark, asked[1])).first()
+    assert len(shown.uv) == len(shown.ored) == 70
 
 
 def test_reopen_append_reorganise(spark, denorm, tmp_path):
     fs = [mining.Feature(sqlfilters.condition(spark, f), 1) for f in FEATURES]
     cut = F.lit("1999-01-01").cast("timestamp_ntz")
     first = L.load(denorm.where(F.col("part_key") < cut), fs, str(tmp_path), 20)
-    files = set(first.blocks["file"])
+    ids = set(first.blocks["block_id"])
     # an append that got as far as its files, but not to its commit: readers and the next append do not mind
     late = denorm.where(F.col("part_key") >= cut)
     L.write(L.assign(late, fs, L.analyse(late, fs, 20)), str(tmp_path), 1, fs, batch=1, commit=False)
@@ -121,7 +175,7 @@ def test_reopen_append_reorganise(spark, denorm, tmp_path):
     L.append(spark, first, late, 20)
     assert first.rows == denorm.count() and metrics.false_skips(spark, first, denorm, QUERIES[:3]) == 0
     opened = L.open_layout(spark, str(tmp_path))
-    assert files <= set(opened.blocks["file"]) and opened.rows == denorm.count()
+    assert ids <= set(opened.blocks["block_id"]) and opened.rows == denorm.count()
     assert metrics.false_skips(spark, opened, denorm, QUERIES[:3]) == 0
     L.reorganise(spark, opened, fs[:2], 40)
     newest = L.open_layout(spark, str(tmp_path))
@@ -167,9 +221,9 @@ def test_replayed_batch_replaces_itself(spark, sf_tiny, tmp_path):
 
 
 def test_block_source(spark, denorm, layout):
-    from blockskip.sources.blocksource import BlockSource, encoded
+    from blockskip.sources.blocksource import BlockSource
 
     spark.dataSource.register(BlockSource)
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
-    df = spark.read.format("blocks").option("layout", encoded(layout)).load().where("l_quantity < 5")
+    df = spark.read.format("blocks").option("path", layout.path).load().where("l_quantity < 5")
     assert df.count() == denorm.where("l_quantity < 5").count()
