@@ -24,11 +24,6 @@ def cut_points(df: DataFrame, column: str, parts: int) -> list[float]:
 
 def _cell(column: str, cuts) -> tuple[Column, int]:
     """Number of the range or value a row falls in; nulls have a cell of their own."""
-    if cuts and isinstance(cuts[0], str):
-        out = F.lit(len(cuts))
-        for i, v in enumerate(cuts):
-            out = F.when(F.col(column) == v, F.lit(i)).otherwise(out)
-        return out, len(cuts) + 1
     out = F.lit(0)
     for c in cuts:
         out = out + F.when(F.col(column) > c, 1).otherwise(0)
@@ -38,7 +33,7 @@ def _cell(column: str, cuts) -> tuple[Column, int]:
 def range_blocks(df: DataFrame, cuts: dict[str, list]) -> DataFrame:
     """Composite range partitioning inside each date partition: one block per cell of the grid.
 
-    ``cuts`` maps a column to its values (strings) or inner boundaries (numbers)."""
+    ``cuts`` maps a column to the inner boundaries of its ranges: the last value of each range but the last."""
     block: Column = F.lit(0).cast("long")
     for column, at in cuts.items():
         cell, n = _cell(column, at)

@@ -57,6 +57,10 @@ class Layout:
     version: int = 0
     name: str = ""
     batch: int = 0
+    #: Whether ``blocks`` leaves out some that the data folder has.
+    partial: bool = False
+    #: Days of a raw layout that commits of this one took over, with the raw batch up to which they did.
+    closed: dict[str, int] = field(default_factory=dict)
     steps: dict[str, float] = field(default_factory=dict)
 
     @property
@@ -184,7 +188,7 @@ def describe(rows: DataFrame, features: list[Feature] | None = None, zones: list
 
 
 def write(rows: DataFrame, path: str, version: int, features: list[Feature], zones: list[str] | None = None, name: str = "", organised: bool = True,
-          commit: bool = True, batch: int = 0, order_by: str | None = None, blocks: int | None = None) -> Layout:
+          commit: bool = True, batch: int = 0, order_by: str | None = None, blocks: int | None = None, closed: dict[str, int] | None = None) -> Layout:
     """Writes rows that carry part_key and block as one batch, in place of an earlier attempt at it, a block a file;
     has the executors write what those files hold to the catalog; commits.
 
@@ -198,7 +202,7 @@ def write(rows: DataFrame, path: str, version: int, features: list[Feature], zon
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-blocks // BLOCKS_A_TASK))
     data = rows.select(*names, F.date_format("part_key", "yyyy-MM-dd").alias("day"), "block").repartition(parts, "day", "block")
     data = data.sortWithinPartitions("day", "block", *([order_by] if order_by else []))
-    layout = Layout(features, pd.DataFrame(), use, schema, path, version, name, batch)
+    layout = Layout(features, pd.DataFrame(), use, schema, path, version, name, batch, closed=closed or {})
     data.write.partitionBy("day", "block").mode("overwrite").parquet(f"{layout.data}/batch={batch}")
     layout.steps["route_and_write"] = time.time() - started
     started = time.time()
@@ -216,11 +220,12 @@ def write(rows: DataFrame, path: str, version: int, features: list[Feature], zon
 
 
 def load(df: DataFrame, features: list[Feature], path: str, min_size: int, version: int = 1, weights: str = "support", block_weight: str = "rows",
-         leftover: str = "keep", order_by: str | None = None, zones: list[str] | None = None, name: str = "features", method=cluster.agglomerate) -> Layout:
+         leftover: str = "keep", order_by: str | None = None, zones: list[str] | None = None, name: str = "features", method=cluster.agglomerate,
+         closed: dict[str, int] | None = None) -> Layout:
     """The whole loading workflow on rows that carry part_key."""
     steps: dict[str, float] = {}
     routing = analyse(df, features, min_size, weights, block_weight, leftover, method, steps=steps)
-    layout = write(assign(df, features, routing, order_by), path, version, features, zones, name, order_by=order_by, blocks=pieces(routing))
+    layout = write(assign(df, features, routing, order_by), path, version, features, zones, name, order_by=order_by, blocks=pieces(routing), closed=closed)
     layout.steps = steps | layout.steps
     return layout
 
@@ -234,15 +239,18 @@ def pieces(routing: DataFrame) -> int:
 
 def save(spark: SparkSession, layout: Layout) -> None:
     """Features of a version, then the one row that makes a batch current."""
-    at = f"{layout.path}/v={layout.version}"
     if layout.batch == 0:
-        rows = [(i, i, to_json(f.cnf), f.sql, f.support) for i, f in enumerate(layout.features)]
-        spark.createDataFrame(rows, "feature_id int, bit int, cnf string, sql string, support long").coalesce(1).write.mode("overwrite").parquet(f"{at}/features")
-    row = [(layout.name, layout.version, layout.batch, json.dumps(layout.zones), layout.schema.json(), len(layout.features), time.time())]
-    columns = "layout string, version int, last_batch int, zones string, schema string, num_features int, valid_from double"
+        save_features(spark, layout.features, layout.path, layout.version)
+    row = [(layout.name, layout.version, layout.batch, json.dumps(layout.zones), layout.schema.json(), len(layout.features), time.time(), json.dumps(layout.closed))]
+    columns = "layout string, version int, last_batch int, zones string, schema string, num_features int, valid_from double, closed string"
     spark.createDataFrame(row, columns).coalesce(1).write.mode("append").parquet(f"{layout.path}/layouts")
 
 
+def save_features(spark: SparkSession, features: list[Feature], path: str, version: int) -> None:
+    rows = [(i, i, to_json(f.cnf), f.sql, f.support) for i, f in enumerate(features)]
+    spark.createDataFrame(rows, "feature_id int, bit int, cnf string, sql string, support long").coalesce(1).write.mode("overwrite").parquet(f"{path}/v={version}/features")
+
+
 def versions(spark: SparkSession, path: str) -> DataFrame:
     """All commits and until when each was current."""
     w = Window.partitionBy("layout").orderBy("version", "last_batch", "valid_from")
@@ -260,7 +268,10 @@ def assemble(path: str, commits: pd.DataFrame, version: int | None, read) -> Lay
     blocks["batch"] = blocks["batch"].astype(int)
     zones = json.loads(row["zones"])
     blocks = plain(blocks[blocks["batch"] <= row["last_batch"]], zones)
-    return Layout(features, blocks, zones, T.StructType.fromJson(json.loads(row["schema"])), path, int(row["version"]), row["layout"], int(row["last_batch"]))
+    closed: dict[str, int] = {}
+    for c in known.sort_values(["version", "last_batch", "valid_from"])["closed"]:
+        closed |= json.loads(c)
+    return Layout(features, blocks, zones, T.StructType.fromJson(json.loads(row["schema"])), path, int(row["version"]), row["layout"], int(row["last_batch"]), closed=closed)
 
 
 def open_layout(spark: SparkSession, path: str, version: int | None = None) -> Layout:
@@ -268,7 +279,7 @@ def open_layout(spark: SparkSession, path: str, version: int | None = None) -> L
     return assemble(path, spark.read.parquet(f"{path}/layouts").toPandas(), version, lambda p: spark.read.parquet(p).toPandas())
 
 
-def append(spark: SparkSession, layout: Layout, df: DataFrame, min_size: int, order_by: str | None = None, **options) -> Layout:
+def append(spark: SparkSession, layout: Layout, df: DataFrame, min_size: int, order_by: str | None = None, closed: dict[str, int] | None = None, **options) -> Layout:
     """A batch joins the layout; the files that are there stay as they are.  A date partition that it adds to numbers
     its new blocks after the old ones."""
     routing = analyse(df, layout.features, min_size, **options)
@@ -277,7 +288,8 @@ def append(spark: SparkSession, layout: Layout, df: DataFrame, min_size: int, or
     days = spark.createDataFrame([(d, int(b) + 1) for d, b in taken.items()] or [("", 0)], "__day string, __first long")  # a row per date partition
     rows = rows.join(days, F.date_format("part_key", "yyyy-MM-dd") == F.col("__day"), "left")
     rows = rows.withColumn("block", F.col("block") + F.coalesce("__first", F.lit(0))).drop("__day", "__first")
-    part = write(rows, layout.path, layout.version, layout.features, list(layout.zones), layout.name, batch=layout.batch + 1, order_by=order_by, blocks=pieces(routing))
+    part = write(rows, layout.path, layout.version, layout.features, list(layout.zones), layout.name, batch=layout.batch + 1, order_by=order_by, blocks=pieces(routing), closed=closed)
+    layout.closed |= closed or {}
     layout.blocks = pd.concat([layout.blocks, part.blocks], ignore_index=True).sort_values("block_id").reset_index(drop=True)
     layout.batch = part.batch
     return layout

@@ -5,6 +5,7 @@ from __future__ import annotations
 import statistics
 import time
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
 import numpy as np
 import pandas as pd
@@ -26,8 +27,8 @@ def tuples_scanned(layout: Layout, queries: list[P.Conjunction], use_features: b
 
 def selectivity(df: DataFrame, queries: list[P.Conjunction]) -> np.ndarray:
     """Share of rows that pass each query, all in one scan: the fewest tuples any layout could read."""
-    cols = [F.avg(F.coalesce(F.expr(P.to_sql(q)), F.lit(False)).cast("int")).alias(f"q{i}") for i, q in enumerate(queries)]
-    row = df.agg(*cols).first()
+    cols = [f"avg(CAST(coalesce({P.to_sql(q)}, false) AS INT)) AS q{i}" for i, q in enumerate(queries)]
+    row = df.selectExpr(*cols).first()
     return np.array([row[i] or 0.0 for i in range(len(queries))])
 
 
@@ -50,10 +51,17 @@ def compare(a: list[float], b: list[float]) -> dict[str, float]:
 
 
 def skip_overhead(layout: Layout, queries: list[P.Conjunction]) -> dict[str, float]:
+    """Seconds of the skip check alone, and what the catalog takes in the driver's memory: union vectors, value ranges
+    and the rest of the block table, and features."""
+    layout.unions()
     began = time.time()
     for q in queries:
         skipping.plan(layout, q)
-    return {"seconds_per_query": (time.time() - began) / max(1, len(queries)), "metadata_bytes": float(8 * len(layout.blocks))}
+    seconds = (time.time() - began) / max(1, len(queries))
+    ranges = [c for c in layout.blocks.columns if c.startswith(("lo_", "hi_", "nulls_"))]
+    size = layout.blocks.drop(columns=["uv"]).memory_usage(deep=True)
+    return {"seconds_per_query": seconds, "union_vector_bytes": float(layout.unions().nbytes), "value_range_bytes": float(size[ranges].sum()),
+            "other_block_bytes": float(size.drop(ranges).sum()), "feature_bytes": float(sum(len(f.sql) for f in layout.features))}
 
 
 def objective(layout: Layout, weights: str = "support", block_weight: str = "rows") -> float:
@@ -90,6 +98,20 @@ def feature_stats(features: list[Feature], queries: list[P.Conjunction]) -> pd.D
     return pd.DataFrame({"feature": [f.sql for f in features], "queries": c.sum(axis=1), "shared": (c & (c.sum(axis=0) > 1)).sum(axis=1)})
 
 
+def features_per_query(features: list[Feature], queries: list[P.Conjunction]) -> pd.DataFrame:
+    """How many queries have how many features."""
+    n = pd.Series(covers(features, queries).sum(axis=0)).value_counts().sort_index()
+    return pd.DataFrame({"features": n.index.astype(int), "queries": n.to_numpy().astype(int)})
+
+
+def feature_overlap(features: list[Feature], queries: list[P.Conjunction]) -> pd.DataFrame:
+    """Pairs of features by the queries that both subsume, over those that either does."""
+    c = covers(features, queries).astype(np.int64)
+    both, n = c @ c.T, c.sum(axis=1)
+    rows = [(i, j, int(both[i, j]), float(both[i, j] / max(1, n[i] + n[j] - both[i, j]))) for i in range(len(c)) for j in range(i + 1, len(c))]
+    return pd.DataFrame(rows, columns=["a", "b", "both", "jaccard"])
+
+
 def load_breakdown(layout: Layout) -> dict[str, float]:
     return dict(layout.steps)
 
@@ -122,20 +144,43 @@ def scan_metrics(df: DataFrame) -> dict[str, int]:
 def rows_read(df: DataFrame) -> int:
     """Rows that the scan reads of the blocks it was given: Parquet's own filters, which leave out more inside a file,
     are off for the run."""
-    conf, key = df.sparkSession.conf, "spark.sql.parquet.filterPushdown"
-    before = conf.get(key)
-    conf.set(key, "false")
+    return rows_read_all(df.sparkSession, [lambda: df])[0]
+
+
+def rows_read_all(spark: SparkSession, made: list[Callable[[], DataFrame]], at_once: int = 4) -> list[int]:
+    """The same of several queries, some at a time."""
+    key = "spark.sql.parquet.filterPushdown"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "false")
     try:
-        return scan_metrics(df.agg(F.count("*")))["numOutputRows"]
+        with ThreadPoolExecutor(at_once) as pool:
+            return list(pool.map(lambda make: scan_metrics(make().agg(F.count("*")))["numOutputRows"], made))
     finally:
-        conf.set(key, before)
+        spark.conf.set(key, before)
 
 
 def false_skips(spark: SparkSession, layout: Layout, df: DataFrame, conditions: list[str], **how) -> int:
-    """Rows that the skipping scan loses or invents against the full table, as multisets; must be 0."""
+    """Rows that the skipping scan loses or invents against the full table, as multisets; must be 0.
+
+    Each side folds its rows of each query into a count and two sums of row hashes, which differ if the multisets do
+    (but for chance of about 2 to the -100); the full side takes one pass for all queries."""
+    names = sorted(df.columns)
+    prints = [F.xxhash64(F.lit(s), *names).cast("decimal(38,0)").alias(f"__h{s}") for s in (1, 2)]
+    fold = [F.count("*"), F.sum("__h1"), F.sum("__h2")]
+    marks = [x for i, c in enumerate(conditions) for x in (F.sum(F.when(F.expr(c), F.lit(1)).otherwise(0)).alias(f"n{i}"), *[F.sum(F.when(F.expr(c), F.col(f"__h{s}"))).alias(f"h{s}{i}") for s in (1, 2)])]
+    whole = []
+    for k in range(0, len(conditions), 20):  # a projection of them all would be too large to compile
+        row = df.select("*", *prints).agg(*marks[3 * k : 3 * (k + 20)]).first()
+        whole += [tuple(row[3 * i : 3 * i + 3]) for i in range(len(row) // 3)]
+
+    def differs(i: int) -> bool:
+        got = tuple(scan.read(spark, layout, conditions[i], **how).select(*names).select("*", *prints).agg(*fold).first())
+        return got != (whole[i][0] or 0, *whole[i][1:])
+
+    with ThreadPoolExecutor(4) as pool:
+        bad = [i for i, b in enumerate(pool.map(differs, range(len(conditions)))) if b]
     lost = 0
-    for c in conditions:
-        names = [x for x in df.columns]
-        want, got = df.where(c).select(*names), scan.read(spark, layout, c, **how).select(*names)
-        lost += want.exceptAll(got).count() + got.exceptAll(want).count()
+    for i in bad:
+        want, got = df.where(conditions[i]).select(*names), scan.read(spark, layout, conditions[i], **how).select(*names)
+        lost += max(1, want.exceptAll(got).count() + got.exceptAll(want).count())
     return lost

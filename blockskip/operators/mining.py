@@ -8,7 +8,7 @@ log's dictionary); queries meet the result in joins, and levels are joins too.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -17,10 +17,6 @@ from pyspark.sql import functions as F
 from ..functions import predicates as P
 from ..storage import durable
 
-MAX_ITEMS = 5000
-#: Clauses over several columns that one query may bring.
-MAX_WIDE = 4
-
 
 @dataclass(frozen=True)
 class Feature:
@@ -42,27 +38,66 @@ def items_of(c: P.Conjunction, range_items: str = "both") -> set[P.Clause]:
         out |= set(merged)
     if range_items in ("split", "both"):
         out |= set(c)
-    # an OR of ANDs multiplies out into many clauses over several columns; its bounds are the clauses on one column
-    wide = {x for x in out if len({a.col for a in x}) > 1}
-    return out - wide if len(wide) > MAX_WIDE else out
+    return out
 
 
 def dictionary(queries: list[P.Conjunction], range_items: str = "both") -> list[P.Clause]:
-    found = sorted({i for q in queries for i in items_of(q, range_items)}, key=repr)
-    if len(found) > MAX_ITEMS:
-        raise ValueError(f"{len(found)} items: fold the log's constants first (widen)")
-    return found
+    return sorted({i for q in queries for i in items_of(q, range_items)}, key=repr)
+
+
+def widen(log: list[tuple[int, int, P.Conjunction]], constants: int) -> list[tuple[int, int, P.Conjunction]]:
+    """The log with at most ``constants`` bounds per column and side, for logs whose constants are too many to mine.
+
+    A lower bound moves down and an upper bound up to the next of the column's quantiles, so a widened query passes all
+    that the query passes, and what subsumes the widened one subsumes the query.  Other atoms stay."""
+    ends: dict[tuple, set] = {}
+    for _, _, c in log:
+        for a in (a for clause in c for a in clause if a.op == P.RANGE and a.lo != a.hi):
+            for side in ("lo", "hi"):
+                if getattr(a, side) is not None:
+                    ends.setdefault((a.col, a.family, side), set()).add(getattr(a, side))
+    grid = {}
+    for (col, family, side), found in ends.items():
+        xs = sorted(found)
+        picks = {round(i * (len(xs) - 1) / max(1, constants - 1)) for i in range(constants)} if len(xs) > constants else range(len(xs))
+        picks = {*picks, 0 if side == "lo" else len(xs) - 1}
+        grid[col, family, side] = [xs[i] for i in sorted(picks)]
+
+    def wider(a: P.Atom) -> P.Atom:
+        if a.op != P.RANGE or a.lo == a.hi:
+            return a
+        if a.lo is not None:
+            to = max(x for x in grid[a.col, a.family, "lo"] if x <= a.lo)
+            a = replace(a, lo=to, lo_incl=a.lo_incl or to != a.lo)
+        if a.hi is not None:
+            to = min(x for x in grid[a.col, a.family, "hi"] if x >= a.hi)
+            a = replace(a, hi=to, hi_incl=a.hi_incl or to != a.hi)
+        return a
+
+    return [(q, w, P.canonical([tuple(map(wider, clause)) for clause in c])) for q, w, c in log]
 
 
 def implied_pairs(items: list[P.Clause]) -> list[tuple[int, int]]:
-    """(specific, general) for distinct items; only items that share a column are compared."""
-    by: dict[frozenset, list[int]] = {}
+    """(specific, general) for distinct items: every atom of the specific one implies an atom of the general one.
+
+    Atoms are compared once per pair on a column; clauses meet them in matrix products, some rows at a time."""
+    atoms = sorted({a for x in items for a in x}, key=repr)
+    at, by = {a: i for i, a in enumerate(atoms)}, {}
+    for a in atoms:
+        by.setdefault(a.col, []).append(a)
+    holds = np.zeros((len(items), len(atoms)), np.float32)
     for i, x in enumerate(items):
-        by.setdefault(frozenset(a.col for a in x), []).append(i)
-    out = []
-    for cols, ids in by.items():
-        others = [j for c, js in by.items() if cols <= c for j in js]
-        out += [(i, j) for i in ids for j in others if i != j and P.clause_implies(items[i], items[j])]
+        holds[i, [at[a] for a in x]] = 1
+    implies = np.zeros((len(atoms), len(atoms)), np.float32)
+    for group in by.values():
+        for a in group:
+            for b in group:
+                implies[at[a], at[b]] = P.atom_implies(a, b)
+    reaches = (implies @ holds.T > 0).astype(np.float32)  # atom implies some atom of the clause
+    out, size = [], holds.sum(axis=1)
+    for k in range(0, len(items), 1024):
+        found = holds[k : k + 1024] @ reaches == size[k : k + 1024, None]
+        out += [(int(i) + k, int(j)) for i, j in np.argwhere(found) if i + k != j]
     return out
 
 
@@ -101,6 +136,40 @@ def mine(closed: DataFrame, pairs: list[tuple[int, int]], min_support: int, max_
     return found
 
 
+def closures(marked: DataFrame, closed: DataFrame) -> DataFrame:
+    """(gen, support, items): for sets named by ``gen`` with the queries they subsume, the complete set: all items that
+    every one of those queries has."""
+    support = marked.groupBy("gen").agg(F.sum("weight").alias("support"))
+    both = marked.join(closed.select("query_id", "item_id"), "query_id").groupBy("gen", "item_id").agg(F.sum("weight").alias("n"))
+    whole = both.join(support, "gen").where("n = support").groupBy("gen", "support").agg(F.array_sort(F.collect_list("item_id")).alias("items"))
+    return whole
+
+
+def mine_closed(closed: DataFrame, min_support: int, max_set_size: int = 3) -> DataFrame:
+    """(items array<int>, support): the complete sets of all frequent sets of at most ``max_set_size`` items.  A level is
+    two joins on the query and their counts; sets that subsume the same queries are one row."""
+    closed = closed.persist()
+    frequent = closed.groupBy("item_id").agg(F.sum("weight").alias("support")).where(F.col("support") >= min_support).select("item_id")
+    single = closed.join(frequent, "item_id").persist()
+    marked = single.select(F.array("item_id").alias("gen"), "query_id", "weight")
+    found, known = None, None
+    for level in range(max_set_size):
+        whole = closures(marked, closed).groupBy("items", "support").agg(F.min("gen").alias("gen"))
+        if known is not None:
+            whole = whole.join(known, "items", "left_anti")
+        whole = durable(whole)
+        found = whole.select("items", "support") if found is None else found.union(whole.select("items", "support"))
+        known = found.select("items")
+        if level + 1 == max_set_size or whole.isEmpty():
+            break
+        held = marked.join(whole, "gen").select("query_id", "weight", "items")
+        more = held.join(single.select("query_id", "item_id"), "query_id").where(~F.array_contains("items", F.col("item_id")))
+        more = more.select(F.sort_array(F.concat("items", F.array("item_id"))).alias("gen"), "query_id", "weight").distinct()  # one set, several ways
+        enough = more.groupBy("gen").agg(F.sum("weight").alias("n")).where(F.col("n") >= min_support).select("gen")
+        marked = durable(more.join(enough, "gen"))
+    return found
+
+
 def occurrence_support(stated: DataFrame) -> DataFrame:
     """The contrast: in how many queries an item is written."""
     return stated.groupBy("item_id").agg(F.sum("weight").alias("support"))
@@ -114,7 +183,7 @@ def frequent_by_occurrence(stated: DataFrame, min_share: float) -> DataFrame:
     return FPGrowth(itemsCol="items", minSupport=min_share).fit(baskets).freqItemsets
 
 
-ATOMS_AT_ONCE = 60
+ATOMS_AT_ONCE = 100
 #: Items times queries up to which query bitmaps are kept on the driver; beyond, levels are Spark joins.
 BITMAP_CELLS = 200_000_000
 
@@ -134,17 +203,15 @@ def bitmaps(log: list[tuple[int, int, P.Conjunction]], items: list[P.Clause], pa
     return out
 
 
-def mine_bitmaps(marks: np.ndarray, weights: np.ndarray, pairs: list[tuple[int, int]], min_support: int, max_set_size: int = 3, closed: bool = False) -> dict[tuple, np.ndarray]:
-    """Sets of items and the queries they subsume, level by level: the next level is an AND and a weighted count.
-
-    With ``closed``, of sets that subsume the same queries one goes on: it is complete by what all of them imply."""
+def mine_bitmaps(marks: np.ndarray, weights: np.ndarray, pairs: list[tuple[int, int]], min_support: int, max_set_size: int = 3) -> dict[tuple, np.ndarray]:
+    """Sets of items, none of which implies another, and the queries they subsume, level by level: the next level is
+    an AND and a weighted count."""
     single = np.flatnonzero(marks @ weights >= min_support)
     related = np.zeros((len(marks), len(marks)), bool)
     for i, j in pairs:
         related[i, j] = related[j, i] = True
     found = {(int(i),): marks[i] for i in single}
     level = dict(found)
-    seen = {m.tobytes() for m in found.values()}
     weighted = (marks[single] * weights).astype(np.float32).T
     for _ in range(1, max_set_size):
         nxt: dict[tuple, np.ndarray] = {}
@@ -154,20 +221,49 @@ def mine_bitmaps(marks: np.ndarray, weights: np.ndarray, pairs: list[tuple[int,
             support = np.array([level[x] for x in some], np.float32) @ weighted
             for r, c in np.argwhere(support >= min_support):
                 x, i = some[r], int(single[c])
-                if i <= x[-1] or related[i, list(x)].any():
-                    continue
-                mark = level[x] & marks[i]
-                if closed:
-                    key = mark.tobytes()
-                    if key in seen:
-                        continue
-                    seen.add(key)
-                nxt[(*x, i)] = mark
+                if i > x[-1] and not related[i, list(x)].any():
+                    nxt[(*x, i)] = level[x] & marks[i]
         found |= nxt
         level = nxt
     return found
 
 
+def mine_closed_bitmaps(marks: np.ndarray, weights: np.ndarray, min_support: int, max_set_size: int = 3) -> dict[tuple, np.ndarray]:
+    """The complete sets of all frequent sets of at most ``max_set_size`` items, as ``mine_closed`` finds them by joins.
+
+    A set's queries are its name: of sets that subsume the same queries one is looked at."""
+    single = np.flatnonzero(marks @ weights >= min_support)
+    alike: dict[bytes, int] = {}
+    for i in single:
+        alike.setdefault(marks[i].tobytes(), int(i))
+    single = np.array(sorted(alike.values()), int)
+    weighted = (marks[single] * weights).astype(np.float32).T
+    level = {marks[i].tobytes(): marks[i] for i in single}
+    found = dict(level)
+    for _ in range(1, max_set_size):
+        nxt: dict[bytes, np.ndarray] = {}
+        rows = list(level.values())
+        for at in range(0, len(rows), 2048):
+            some = np.array(rows[at : at + 2048])
+            support = some.astype(np.float32) @ weighted
+            for r, c in np.argwhere(support >= min_support):
+                mark = some[r] & marks[single[c]]
+                key = mark.tobytes()
+                if key not in found:
+                    found[key] = nxt[key] = mark
+        level = nxt
+        if not level:
+            break
+    out, rows = {}, list(found.values())
+    missing = (~marks).astype(np.float32).T
+    for at in range(0, len(rows), 2048):
+        some = np.array(rows[at : at + 2048])
+        lacks = some.astype(np.float32) @ missing  # how many of a set's queries each item does not mark
+        for mark, row in zip(some, lacks, strict=True):
+            out[tuple(np.flatnonzero(row == 0).tolist())] = mark
+    return out
+
+
 def _tight(c: P.Conjunction) -> P.Conjunction:
     """Without clauses that another one implies."""
     merged = P.merge(c)
@@ -176,6 +272,18 @@ def _tight(c: P.Conjunction) -> P.Conjunction:
     return tuple(x for x in merged if not any(y != x and P.clause_implies(y, x) and not (P.clause_implies(x, y) and repr(x) < repr(y)) for y in merged))
 
 
+def _least(sets, items: list[P.Clause], pairs: list[tuple[int, int]]):
+    """Each set of items as a conjunction without the items that others of it imply."""
+    up = np.zeros((len(items), len(items)), bool)
+    for i, j in pairs:
+        up[i, j] = True
+    both = up & up.T
+    up &= ~(both & np.tri(len(items), dtype=bool).T)  # of two that say the same, the first stays
+    for x in sets:
+        ids = np.array(x, int)
+        yield x, _tight(tuple(items[i] for i in ids[~up[np.ix_(ids, ids)].any(axis=0)]))
+
+
 def candidates(spark: SparkSession, log: list[tuple[int, int, P.Conjunction]], min_support: int, max_set_size: int = 3, range_items: str = "both",
                closed: bool = False) -> list[Feature]:
     """Frequent predicate sets of a log of (query_id, weight, conjunction), heaviest first."""
@@ -183,24 +291,28 @@ def candidates(spark: SparkSession, log: list[tuple[int, int, P.Conjunction]], m
 
 
 def marked_candidates(spark: SparkSession, log: list[tuple[int, int, P.Conjunction]], min_support: int, max_set_size: int = 3, range_items: str = "both",
-                      closed: bool = False) -> tuple[list[Feature], np.ndarray | None]:
-    """Candidates, and (where bitmaps were used) which queries of the log each subsumes."""
+                      closed: bool = False, cells: int = BITMAP_CELLS) -> tuple[list[Feature], np.ndarray | None]:
+    """Candidates, and (where bitmaps were used) which queries of the log each subsumes.
+
+    Up to ``cells`` items times queries the log is mined as bitmaps on the driver, beyond by joins; the candidates and
+    their supports are the same."""
     marked: dict[P.Conjunction, np.ndarray] = {}
     items = dictionary([c for _, _, c in log], range_items)
     pairs = implied_pairs(items)
     seen: dict[P.Conjunction, int] = {}
-    if len(items) * len(log) <= BITMAP_CELLS:
+    if len(items) * len(log) <= cells:
         marks, weights = bitmaps(log, items, pairs, range_items), np.array([w for _, w, _ in log])
-        for x, mark in mine_bitmaps(marks, weights, pairs, min_support, max_set_size, closed).items():
-            whole = np.flatnonzero((marks | ~mark).all(axis=1)) if closed else x
-            cnf = _tight(tuple(items[i] for i in whole))
+        mined = mine_closed_bitmaps(marks, weights, min_support, max_set_size) if closed else mine_bitmaps(marks, weights, pairs, min_support, max_set_size)
+        for x, cnf in _least(mined, items, pairs):
+            mark = mined[x]
             seen[cnf] = max(seen.get(cnf, 0), int(weights[mark].sum()))
             marked[cnf] = marked[cnf] | mark if cnf in marked else mark
     else:
         stated = close_queries(item_frame(spark, log, items, range_items), pairs)
-        for r in mine(stated, pairs, min_support, max_set_size).collect():  # dictionary-sized
-            cnf = _tight(tuple(items[i] for i in r["items"]))
-            seen[cnf] = max(seen.get(cnf, 0), int(r["support"]))
+        got = (mine_closed(stated, min_support, max_set_size) if closed else mine(stated, pairs, min_support, max_set_size)).collect()  # dictionary-sized
+        weight = {tuple(r["items"]): int(r["support"]) for r in got}
+        for x, cnf in _least(weight, items, pairs):
+            seen[cnf] = max(seen.get(cnf, 0), weight[x])
     found = sorted((Feature(c, s) for c, s in seen.items() if c), key=lambda f: (-f.support, len(f.cnf), f.sql))
     return found, np.array([marked[f.cnf] for f in found]) if marked else None
 
@@ -219,7 +331,10 @@ def covers(features: list[Feature], queries: list[P.Conjunction]) -> np.ndarray:
 
 
 def prune_strict(found: list[Feature], m: int | None = None) -> list[Feature]:
-    """Heaviest first; a set goes if a kept one subsumes it."""
+    """Heaviest first; a set goes if a kept one subsumes it.
+
+    What is kept are single items: each item of a larger set is frequent itself, subsumes the set, weighs no less, and
+    is either kept or subsumed by a kept one.  So candidates of one item give the result of candidates of any size."""
     kept: list[Feature] = []
     for f in found:
         if not any(P.subsumes(k.cnf, f.cnf) for k in kept):
@@ -247,21 +362,25 @@ def prune_closed(found: list[Feature], queries: list[P.Conjunction], cover: np.n
 def selectivities(df: DataFrame, features: list[Feature], sample: int = 20_000, total: int | None = None) -> np.ndarray:
     """Share of rows that pass each filter, in one scan of a sample of about ``sample`` rows: estimates only rank
     features, they never decide a skip."""
-    atoms = sorted({c for f in features for c in f.cnf}, key=repr)
+    atoms = sorted({a for f in features for c in f.cnf for a in c}, key=repr)
     if not atoms:
         return np.ones(len(features))
     total = df.count() if total is None else total
-    used = sorted({a.col for c in atoms for a in c if a.col in df.columns})
-    opaque_ = any(a.col not in df.columns for c in atoms for a in c)
-    some = durable((df if opaque_ else df.select(*used)).sample(fraction=min(1.0, sample / max(1, total)), seed=7))
+    used = sorted({a.col for a in atoms if a.col in df.columns})
+    some = durable((df if len(used) < len({a.col for a in atoms}) else df.select(*used)).sample(fraction=min(1.0, sample / max(1, total)), seed=7))
     parts = []
     for i in range(0, len(atoms), ATOMS_AT_ONCE):  # one projection of them all would be too large to compile
-        cols = [F.coalesce(F.expr(P.to_sql((c,))), F.lit(False)) for c in atoms[i : i + ATOMS_AT_ONCE]]
-        got = some.select(F.array(*cols).alias("t")).toPandas()["t"]
+        got = some.selectExpr(f"array({', '.join(f'coalesce(({a.sql()}), false)' for a in atoms[i : i + ATOMS_AT_ONCE])}) AS t").toPandas()["t"]
         parts.append(np.array(got.tolist(), bool).reshape(len(got), -1))
-    truth = np.concatenate(parts, axis=1)
-    at = {c: i for i, c in enumerate(atoms)}
-    return np.array([truth[:, [at[c] for c in f.cnf]].all(axis=1).mean() if len(truth) else 1.0 for f in features])
+    at, truth = {a: i for i, a in enumerate(atoms)}, np.concatenate(parts, axis=1)
+    clauses = {c: i for i, c in enumerate({c for f in features for c in f.cnf})}
+    whole = np.array([truth[:, [at[a] for a in c]].any(axis=1) for c in clauses], np.float32)  # clauses by rows
+    member = np.zeros((len(features), len(clauses)), np.float32)
+    for k, f in enumerate(features):
+        member[k, [clauses[c] for c in f.cnf]] = 1
+    if not len(truth):
+        return np.ones(len(features))
+    return np.concatenate([(m @ whole == m.sum(axis=1)[:, None]).mean(axis=1) for m in np.array_split(member, -(-len(member) // 256))])
 
 
 def select_benefit(found: list[Feature], queries: list[P.Conjunction], weights: list[int], share: np.ndarray, m: int,
@@ -288,11 +407,15 @@ def only_on(f: Feature, column: str) -> bool:
 
 
 def select(spark: SparkSession, log: list[tuple[int, int, P.Conjunction]], data: DataFrame | None = None, num_features: int = 15, policy: str = "benefit",
-           min_support: int | None = None, max_set_size: int = 3, partition_column: str | None = "o_orderdate", range_items: str = "both") -> list[Feature]:
-    """The whole workload analysis: mine, drop what partition pruning has, remove redundancy, keep the best."""
+           min_support: int | None = None, max_set_size: int = 3, partition_column: str | None = "o_orderdate", range_items: str = "both",
+           constants: int | None = None) -> list[Feature]:
+    """The whole workload analysis: mine, drop what partition pruning has, remove redundancy, keep the best.
+
+    ``constants`` widens the log's bounds to so many per column first (``widen``); by default all are mined."""
+    log = widen(log, constants) if constants else log
     total = sum(w for _, w, _ in log)
     least = max(1, total // 100) if min_support is None else min_support
-    found, cover = marked_candidates(spark, log, least, max_set_size if policy != "strict" else 2, range_items, closed=policy != "strict")
+    found, cover = marked_candidates(spark, log, least, max_set_size if policy != "strict" else 1, range_items, closed=policy != "strict")
     if partition_column:
         keep = [i for i, f in enumerate(found) if not only_on(f, partition_column)]
         found, cover = [found[i] for i in keep], None if cover is None else cover[keep]

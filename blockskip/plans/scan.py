@@ -34,8 +34,9 @@ def base(spark: SparkSession, layout: Layout) -> DataFrame:
     return layout.__dict__["_base"]
 
 
-def _places(layout: Layout) -> tuple[np.ndarray, F.Column, int]:
-    """Each block's place in the literal, the expression that finds it from the folder's names, and the literal's size."""
+def _places(layout: Layout) -> tuple[np.ndarray, F.Column, F.Column, int]:
+    """Each block's place in the literal, the expression that finds it from the folder's names, whether a folder has a
+    place at all, and the literal's size."""
     days = pd.to_datetime(layout.blocks["part_key"])
     day = F.to_date("day")
     if (days.dt.day == 1).all():
@@ -44,23 +45,24 @@ def _places(layout: Layout) -> tuple[np.ndarray, F.Column, int]:
         number, column = (days - pd.Timestamp("1970-01-01")).dt.days, F.datediff(day, F.lit("1970-01-01"))
     first, stride = int(number.min()), int(layout.blocks["block"].max()) + 1
     size = (int(number.max()) - first + 1) * stride
-    return ((number - first) * stride + layout.blocks["block"]).to_numpy(np.int64), (column - first) * stride + F.col("block"), size
+    within = (column >= first) & (column <= int(number.max())) & (F.col("block") < stride)
+    return ((number - first) * stride + layout.blocks["block"]).to_numpy(np.int64), (column - first) * stride + F.col("block"), within, size
 
 
 def _kept(spark: SparkSession, layout: Layout, keep: np.ndarray) -> DataFrame:
     rows = base(spark, layout)
-    if keep.all():
+    if keep.all() and not layout.partial:
         return rows
     if "_places" not in layout.__dict__ or layout.__dict__["_places"][0] != (layout.batch, len(layout.blocks)):
         layout.__dict__["_places"] = ((layout.batch, len(layout.blocks)), _places(layout))
-    at, place, size = layout.__dict__["_places"][1]
+    at, place, within, size = layout.__dict__["_places"][1]
     if size > LITERAL_BYTES:
         kept = layout.blocks[keep]
         folders = [f"{layout.data}/batch={k}/day={d}/block={b}" for k, d, b in zip(kept["batch"], kept["part_key"], kept["block"], strict=True)]
         return spark.read.schema(rows.schema).option("basePath", layout.data).parquet(*folders)
     flags = np.zeros(size, np.uint8)
     flags[at[keep]] = 1
-    return rows.where(F.substring(F.lit(bytearray(flags.tobytes())), place.cast("int") + 1, F.lit(1)) == F.lit(bytearray(b"\x01")))
+    return rows.where(within).where(F.substring(F.lit(bytearray(flags.tobytes())), place.cast("int") + 1, F.lit(1)) == F.lit(bytearray(b"\x01")))
 
 
 def relation(spark: SparkSession, layout: Layout, q: P.Conjunction, use_features: bool = True, use_ranges: bool = True) -> DataFrame:

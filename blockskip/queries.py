@@ -67,11 +67,16 @@ def main_layout(spark: SparkSession, sf_dir: str) -> L.Layout:
     """The denormalised table by month, then by features."""
 
     def make():
-        return L.load(tables.denormalized(spark, sf_dir), features(spark, sf_dir), fresh(spark, "layout"), MIN_SIZE, order_by="l_shipdate")
+        return L.load(tables.denormalized(spark, sf_dir), features(spark, sf_dir), fresh(spark, "layout"), min_size(spark, sf_dir), order_by="l_shipdate")
 
     return memo(("layout", sf_dir, _app(spark)), make)
 
 
+def min_size(spark: SparkSession, sf_dir: str) -> int:
+    """Rows of a block: as many as give some two thousand blocks of the table, 50 at least."""
+    return memo(("rows", sf_dir), lambda: max(MIN_SIZE, tables.table(spark, sf_dir, "lineitem").count() // 2400))
+
+
 def event_layout(spark: SparkSession, sf_dir: str) -> L.Layout:
     return memo(("events", sf_dir, _app(spark)), lambda: L.load(
         tables.events_by_day(spark, sf_dir), fixed(spark, EVENT_FEATURES), fresh(spark, "events"), 20, zones=["ts", "user_id", "event_type", "value"]))
@@ -196,12 +201,13 @@ def support_is_not_occurrence(spark, sf_dir):
 
 @query("SELECT * FROM (VALUES (0, 'event_type = ''purchase''', 60::BIGINT), (1, 'get_json_object(props, ''$.k'') = ''69''', 20), (2, 'event_type = ''error'' AND value < 10', 10)) t(bit, feature, support)")
 def example_features(spark, sf_dir):
-    """The example log, 60, 20 and 10 queries of three shapes, mined and pruned strictly."""
+    """The example log, 60, 20 and 10 queries of three shapes, mined; of sets that subsume the same queries the most
+    specific stays."""
     log, texts = [], [(EVENT_FEATURES[0], 60), (EVENT_FEATURES[1], 20), (EVENT_FEATURES[2], 10)]
     for t, n in texts:
         log += [(len(log) + i, 1, sqlfilters.condition(spark, t)) for i in range(n)]
-    found = [f for f in mining.candidates(spark, log, 5) if len(f.cnf) == 2 or "error" not in f.sql and "value" not in f.sql]
-    kept = mining.prune_strict(found, 3)
+    found, cover = mining.marked_candidates(spark, log, 5, closed=True)
+    kept = mining.prune_closed(found, [c for _, _, c in log], cover)
     rows = [(i, " AND ".join(sorted((a.sql() for (a,) in f.cnf), key=lambda s: "value" in s)), f.support) for i, f in enumerate(kept)]
     return spark.createDataFrame(rows, "bit int, feature string, support long")
 
@@ -329,17 +335,41 @@ def block_zone_maps(spark, sf_dir):
 
 # --- baselines and measures --------------------------------------------------------------------------
 
-CUTS = {"c_region": list(workload.REGIONS), "c_mktsegment": list(workload.SEGMENTS), "l_quantity": [25.0]}
+#: Inner boundaries of the composite ranges, beside the month of the order date: 5 x 5 cells a month, or 5 x 5 x 2.
+CUTS = {"c_region": list(workload.REGIONS[:-1]), "c_mktsegment": list(workload.SEGMENTS[:-1])}
+FINE_CUTS = CUTS | {"l_quantity": [25.0]}
 
 
 def range_layout(spark, sf_dir) -> L.Layout:
-    return memo(("range", sf_dir, _app(spark)), lambda: L.describe(baselines.range_blocks(tables.denormalized(spark, sf_dir), CUTS), name="range"))
+    return memo(("range", sf_dir, _app(spark)), lambda: L.describe(baselines.range_blocks(tables.denormalized(spark, sf_dir), FINE_CUTS), name="range"))
 
 
 def month_layout(spark, sf_dir) -> L.Layout:
     return memo(("month", sf_dir, _app(spark)), lambda: L.describe(baselines.month_blocks(tables.denormalized(spark, sf_dir)), name="month"))
 
 
+def cuts_like(spark, sf_dir) -> dict[str, list]:
+    """The grid whose mean block is nearest in size to ours: by four columns with 2, 3 or 5 ranges each."""
+    regions, segments = workload.REGIONS, workload.SEGMENTS
+    grids = [FINE_CUTS, CUTS, {"c_region": [regions[2]], "c_mktsegment": [segments[1], segments[2]], "l_quantity": [25.0]}]
+    per_month = len(main_layout(spark, sf_dir).blocks) / len(set(main_layout(spark, sf_dir).blocks["part_key"]))
+    return min(grids, key=lambda g: abs(np.log(np.prod([len(x) + 1 for x in g.values()]) / per_month)))
+
+
+def written(spark, sf_dir, arm: str) -> L.Layout:
+    """A layout of each arm of the comparison, on disk, with blocks of about the same size: months cut by hash, composite
+    ranges, and ours."""
+    if arm == "ours":
+        return main_layout(spark, sf_dir)
+
+    def make():
+        d, ours = tables.denormalized(spark, sf_dir), main_layout(spark, sf_dir).blocks
+        cut = baselines.range_blocks(d, cuts_like(spark, sf_dir)) if arm == "range" else baselines.hash_blocks(d, max(1, round(len(ours) / ours["part_key"].nunique())))
+        return L.write(cut, fresh(spark, arm), 1, [], name=arm, blocks=len(ours))
+
+    return memo(("written", arm, sf_dir, _app(spark)), make)
+
+
 def _scanned_sql(keys: str) -> str:
     rows = [r for r in _ship_ranges(TEST)]
     return f"""{D}, b AS (SELECT min(l_shipdate) AS lo, max(l_shipdate) AS hi, count(*) AS n FROM denorm GROUP BY {keys}),
@@ -403,10 +433,10 @@ def block_balance(spark, sf_dir):
     qs = parsed(spark, TEST, "test")
     both, f, r = (metrics.tuples_scanned(lay, qs, *x) for x in ((True, True), (True, False), (False, True)))
     floor = metrics.selectivity(d, qs) * lay.rows
-    back = spark.read.parquet(*sorted(set(lay.blocks["file"])))
-    again = V.with_vector(back.drop("fv"), [x.sql for x in lay.features]).groupBy("block_id").agg(F.bit_or("fv").alias("uv")).toPandas().sort_values("block_id")
-    row = (lay.rows == d.count(), metrics.block_sizes(lay, MIN_SIZE)["undersized_per_partition"] <= 1,
-           bool((floor <= both + 0.5).all() and (both <= np.minimum(f, r)).all()), again["uv"].tolist() == lay.blocks["uv"].tolist())
+    back = L.all_rows(spark, lay).withColumn("block_id", L.block_id("day"))
+    again = V.with_vector(back, [x.sql for x in lay.features]).groupBy("block_id").agg(F.bit_or("fv").alias("uv")).toPandas().sort_values("block_id")
+    row = (lay.rows == d.count(), metrics.block_sizes(lay, min_size(spark, sf_dir))["undersized_per_partition"] <= 1,
+           bool((floor <= both + 0.5).all() and (both <= np.minimum(f, r)).all()), again["uv"].tolist() == lay.unions()[:, 0].tolist())
     return spark.createDataFrame([row], "rows_add_up boolean, blocks_reach_size boolean, order_holds boolean, unions_hold boolean")
 
 
@@ -417,7 +447,7 @@ def range_cuts_from_log(spark, sf_dir):
     kinds, cuts = dict(d.dtypes), {}
     for c in baselines.frequent_columns(parsed(spark, TRAIN, "train"), 5):
         if kinds.get(c) == "string":
-            cuts[c] = [r[0] for r in d.groupBy(c).count().orderBy(F.desc("count"), c).limit(5).collect()]
+            cuts[c] = sorted(r[0] for r in d.groupBy(c).count().orderBy(F.desc("count"), c).limit(5).collect())[:-1]
         elif kinds.get(c) in ("double", "int", "bigint"):
             cuts[c] = baselines.cut_points(d, c, 3)
     lay = L.describe(baselines.range_blocks(d, cuts), name="range, from the log")
@@ -427,23 +457,79 @@ def range_cuts_from_log(spark, sf_dir):
     return df.groupBy("template").agg(F.round(F.sum("scanned") / F.sum("total"), 6).alias("share"), F.lit(", ".join(cuts)).alias("cut_by"))
 
 
-@query()
-def response_times(spark, sf_dir):
-    """Seconds of one query of each template by full scan and by the skipping scan, and files and rows the latter read."""
-    lay, texts = main_layout(spark, sf_dir), {t: _answer(t) for t in FIRST}
-    whole = spark.read.schema(lay.schema).parquet(*sorted(set(lay.blocks["file"])))
-    skipping_scan = lambda text: scan.sql(spark, text, {"denorm": lay})
+ARMS = ("month", "range", "ours")
+
+
+def _read_of(spark, lay, arm: str, q: dict) -> DataFrame:
+    return scan.read(spark, lay, q["where"], use_features=arm == "ours")
 
-    def full_scan(text):
-        whole.createOrReplaceTempView("denorm")
-        return spark.sql(text)
 
-    slow, fast = metrics.time_queries(full_scan, list(texts.values())), metrics.time_queries(skipping_scan, list(texts.values()))
+@query(f"SELECT * FROM (VALUES {_values((a, len(TEST), len(TEST)) for a in ARMS)}) t(arm, queries, as_claimed)")
+def scan_reads_what_it_claims(spark, sf_dir):
+    """All test queries executed on the written layouts: for how many the scan read exactly the rows that the catalog says."""
+    rows, qs = [], parsed(spark, TEST, "test")
+    for arm in ARMS:
+        lay = written(spark, sf_dir, arm)
+        claimed = metrics.tuples_scanned(lay, qs, arm == "ours", True)
+        read = metrics.rows_read_all(spark, [lambda q=q, lay=lay, arm=arm: _read_of(spark, lay, arm, q) for q in TEST])
+        rows.append((arm, len(TEST), sum(int(a) == int(b) for a, b in zip(claimed, read, strict=True))))
+    return spark.createDataFrame(rows, "arm string, queries int, as_claimed int")
+
+
+@query("SELECT true AS as_claimed, true AS skips")
+def source_reads_what_it_claims(spark, sf_dir):
+    """The same of the Python data source, for queries whose filters are pushed to it."""
+    from .sources.blocksource import _Reader
+
+    lay = main_layout(spark, sf_dir)
+    q = sqlfilters.condition(spark, "l_shipdate >= '1997-01-01' AND l_shipdate < '1997-02-01' AND l_quantity < 5", sqlfilters.families(lay.schema))
+    reader = _Reader(lay)
+    reader.q = list(q)
+    read = sum(b.num_rows for part in reader.partitions() for b in reader.read(part))
+    claimed = int(metrics.tuples_scanned(lay, [q])[0])
+    return spark.createDataFrame([(read == claimed, read < lay.rows)], "as_claimed boolean, skips boolean")
+
+
+@query(_scanned_sql("part_key, c_region, c_mktsegment, l_quantity > 25"))
+def range_layout_read(spark, sf_dir):
+    """Rows that executed scans read of a written composite range layout, for the queries' ship-date ranges."""
+    lay = memo(("fine ranges", sf_dir, _app(spark)), lambda: L.write(baselines.range_blocks(tables.denormalized(spark, sf_dir), FINE_CUTS), fresh(spark, "ranges"), 1, [], name="range"))
+    qs = _ship_ranges(TEST)
+    read = metrics.rows_read_all(spark, [lambda lo=lo, hi=hi: scan.read(spark, lay, f"l_shipdate >= '{lo}' AND l_shipdate < '{hi}'") for _, lo, hi in qs])
+    return spark.createDataFrame([(q, int(n)) for (q, _, _), n in zip(qs, read, strict=True)], "query_id long, scanned long")
+
+
+def timed(spark, sf_dir, arm: str, queries: list[dict], cached: bool = False, runs: int = 1) -> list[float]:
+    """Seconds of business queries on an arm; ``full`` reads every block of the range layout, skipping off."""
+    lay = written(spark, sf_dir, "range" if arm == "full" else arm)
+    lay = memo(("resident", lay.path, _app(spark)), lambda: scan.memory_resident(spark, lay)) if cached else lay
+    how = {"use_features": arm == "ours", "use_ranges": arm != "full"}
+    key = "spark.sql.inMemoryColumnarStorage.partitionPruning"
+    before = spark.conf.get(key)
+    spark.conf.set(key, str(arm != "full").lower())
+
+    def run(text: str) -> DataFrame:
+        if arm == "full" and not cached:
+            scan.base(spark, lay).createOrReplaceTempView("denorm")
+            return spark.sql(text)
+        return scan.sql(spark, text, {"denorm": lay}, **how)
+
+    try:
+        return metrics.time_queries(run, [_answer(q) for q in queries], runs)
+    finally:
+        spark.conf.set(key, before)
+
+
+@query()
+def response_times(spark, sf_dir):
+    """Median seconds of a query of each template, three runs, by arm, from files and memory-resident."""
     rows = []
-    for t, a, b in zip(texts, slow, fast, strict=True):
-        read = metrics.scan_metrics(skipping_scan(texts[t]))
-        rows.append((t, float(a), float(b), read["numFiles"], read["numOutputRows"]))
-    return spark.createDataFrame(rows, "template string, full_scan double, skipping_scan double, files long, rows_read long")
+    for cached in (False, True):
+        for arm in ("full", *ARMS):
+            timed(spark, sf_dir, arm, list(FIRST.values())[:1], cached)  # the first run lists files and compiles
+            seconds = timed(spark, sf_dir, arm, list(FIRST.values()), cached, 3)
+            rows += [("memory" if cached else "files", arm, t, float(x)) for t, x in zip(FIRST, seconds, strict=True)]
+    return spark.createDataFrame(rows, "medium string, arm string, template string, seconds double")
 
 
 @query()
@@ -453,10 +539,21 @@ def predictability(spark, sf_dir):
     return spark.createDataFrame(rows, "policy string, covered double")
 
 
+def _share(lay, qs, *how) -> float:
+    return float(metrics.tuples_scanned(lay, qs, *how).mean() / lay.rows)
+
+
+def _planned(d, fs, size: int, **how) -> L.Layout:
+    return L.describe(L.assign(d, fs, L.analyse(d, fs, size, **how), "l_shipdate"), fs)
+
+
 @query()
 def feature_curve(spark, sf_dir):
-    fs = features(spark, sf_dir, "benefit", 30)
-    return spark.createDataFrame(metrics.feature_curve(fs, parsed(spark, TEST, "test")), "features long, covered double")
+    """Coverage and share of tuples scanned as features are added."""
+    fs, qs, d = features(spark, sf_dir, "benefit", 30), parsed(spark, TEST, "test"), tables.denormalized(spark, sf_dir)
+    got = metrics.feature_curve(fs, qs)
+    got["share"] = [_share(_planned(d, fs[:m], min_size(spark, sf_dir)), qs) for m in got["features"]]
+    return spark.createDataFrame(got, "features long, covered double, share double")
 
 
 @query()
@@ -464,14 +561,98 @@ def feature_stats(spark, sf_dir):
     return spark.createDataFrame(metrics.feature_stats(features(spark, sf_dir), parsed(spark, TRAIN, "train")), "feature string, queries long, shared long")
 
 
+@query()
+def features_per_query(spark, sf_dir):
+    return spark.createDataFrame(metrics.features_per_query(features(spark, sf_dir), parsed(spark, TRAIN, "train")), "features long, queries long")
+
+
+@query()
+def feature_overlap(spark, sf_dir):
+    return spark.createDataFrame(metrics.feature_overlap(features(spark, sf_dir), parsed(spark, TRAIN, "train")), "a long, b long, both long, jaccard double")
+
+
+@query("SELECT * FROM (VALUES ('strict', true, true, true), ('closed', true, true, true), ('benefit', true, true, true)) t(policy, supports_hold, no_redundancy, coverage_holds)")
+def features_hold(spark, sf_dir):
+    """Each policy's features against plain comparison of every feature with every query of the log: supports, the
+    policy's own rule, and coverage of the test queries."""
+    train, test, rows = parsed(spark, TRAIN, "train"), parsed(spark, TEST, "test"), []
+    for p in ("strict", "closed", "benefit"):
+        fs = features(spark, sf_dir, p)
+        marks = [[P.subsumes(f.cnf, q) for q in train] for f in fs]
+        twice = any(P.subsumes(a.cnf, b.cnf) for i, a in enumerate(fs) for b in fs[i + 1 :]) if p == "strict" else len({tuple(m) for m in marks}) < len(fs)
+        covered = sum(any(P.subsumes(f.cnf, q) for f in fs) for q in test) / len(test)
+        rows.append((p, [sum(m) for m in marks] == [f.support for f in fs], not twice, abs(covered - metrics.predictability(fs, test)) < 1e-12))
+    return spark.createDataFrame(rows, "policy string, supports_hold boolean, no_redundancy boolean, coverage_holds boolean")
+
+
+@query("SELECT true AS verdicts_agree, true AS sums_agree, true AS ranges_shown")
+def explanations_hold(spark, sf_dir):
+    """What ``explain`` says of every block against the plan and against a check of the printed vectors, bit by bit."""
+    lay, q = main_layout(spark, sf_dir), sqlfilters.extract(spark, FIRST["q6"]["sql"])
+    rows, asked = skipping.explain(spark, lay, q).collect(), [P.subsumes(f.cnf, q) for f in lay.features]
+    plain = all(r.kept_by_features == all(u == "1" for u, a in zip(r.uv, asked, strict=True) if a) for r in rows)
+    kept = sum(r.n for r in rows if r.kept_by_features and r.kept_by_ranges)
+    return spark.createDataFrame([(plain, kept == int(metrics.tuples_scanned(lay, [q])[0]), all("l_discount: " in r.ranges for r in rows))],
+                                 "verdicts_agree boolean, sums_agree boolean, ranges_shown boolean")
+
+
 @query()
 def min_size_sweep(spark, sf_dir):
-    """Blocks, mean share of tuples scanned and objective against block size."""
+    """Blocks, mean share of tuples scanned, objective and load seconds by step against block size."""
     d, fs, qs, rows = tables.denormalized(spark, sf_dir), features(spark, sf_dir), parsed(spark, TEST, "test"), []
-    for size in (25, 100, 400):
-        lay = L.describe(L.assign(d, fs, L.analyse(d, fs, size)), fs)
-        rows.append((size, len(lay.blocks), float(metrics.tuples_scanned(lay, qs).mean() / lay.rows), metrics.objective(lay)))
-    return spark.createDataFrame(rows, "min_size long, blocks long, share double, objective double")
+    for size in (50, 125, 250, 500):
+        steps: dict[str, float] = {}
+        lay = _planned(d, fs, size, steps=steps)
+        rows.append((size, len(lay.blocks), _share(lay, qs), metrics.objective(lay), steps["augment_reduce"], steps["cluster"]))
+    return spark.createDataFrame(rows, "min_size long, blocks long, share double, objective double, augment_reduce double, cluster double")
+
+
+@query()
+def load_cost_sweep(spark, sf_dir):
+    """Seconds of each step of a load against block size."""
+    d, fs, rows = tables.denormalized(spark, sf_dir), features(spark, sf_dir), []
+    for size in (500, 2000):
+        lay = L.load(d, fs, fresh(spark, "sweep"), size)
+        rows += [(size, len(lay.blocks), k, float(v)) for k, v in metrics.load_breakdown(lay).items()]
+    return spark.createDataFrame(rows, "min_size long, blocks long, step string, seconds double")
+
+
+def _stand_in(spark, sf_dir, name: str):
+    """(layout from mined features, baseline of the same block size, test queries, rows) of a stand-in workload."""
+    make, kinds = (workload.event_log, None) if name == "events" else (workload.document_log, None)
+    train, test = make(1, 400, "train"), make(2, 80, "test")
+    rows = tables.events_by_day(spark, sf_dir) if name == "events" else tables.documents_with_labels(spark, sf_dir).withColumn("part_key", F.lit("2024-01-01").cast("timestamp_ntz"))
+    kinds = sqlfilters.families(rows.schema)
+    log = [(q["query_id"], 1, sqlfilters.extract(spark, q["sql"], kinds)) for q in train]
+    fs = mining.select(spark, log, rows, 15, "benefit", 4, partition_column="ts" if name == "events" else None)
+    zones = ["ts", "user_id", "event_type", "value"] if name == "events" else ["lang", "source", "n_chars", "quality", "toxic"]
+    size = 20
+    lay = L.load(rows, fs, fresh(spark, name), size, zones=zones)
+    per = max(1, round(len(lay.blocks) / lay.blocks["part_key"].nunique()))
+    return lay, L.describe(baselines.hash_blocks(rows, per), zones=zones), [sqlfilters.extract(spark, q["sql"], kinds) for q in test], test, rows
+
+
+@query("SELECT * FROM (VALUES ('documents', 0::BIGINT, true, true), ('events', 0, true, true)) t(workload, lost, predictable, skips_more)")
+def stand_in_workloads(spark, sf_dir):
+    """The two other workloads, mined from a training log and tried on a test log: no row lost, most queries covered,
+    fewer tuples than hashed blocks of the same size."""
+    out = []
+    for name in ("documents", "events"):
+        lay, other, qs, test, rows = memo(("stand-in", name, sf_dir, _app(spark)), lambda name=name: _stand_in(spark, sf_dir, name))
+        lost = metrics.false_skips(spark, lay, rows, sorted({q["where"] for q in test}))
+        out.append((name, lost, metrics.predictability(lay.features, qs) > 0.5, _share(lay, qs) < _share(other, qs, False, True)))
+    return spark.createDataFrame(out, "workload string, lost long, predictable boolean, skips_more boolean")
+
+
+@query()
+def stand_in_shares(spark, sf_dir):
+    """Coverage and shares of tuples scanned on the stand-ins, by mechanism."""
+    out = []
+    for name in ("documents", "events"):
+        lay, other, qs, _, rows = memo(("stand-in", name, sf_dir, _app(spark)), lambda name=name: _stand_in(spark, sf_dir, name))
+        out.append((name, len(lay.blocks), metrics.predictability(lay.features, qs), _share(other, qs, False, True), _share(lay, qs, True, False), _share(lay, qs, False, True), _share(lay, qs),
+                    float(metrics.selectivity(rows, qs).mean())))
+    return spark.createDataFrame(out, "workload string, blocks long, covered double, hashed double, features double, ranges double, both double, floor double")
 
 
 @query()
@@ -479,10 +660,10 @@ def clustering_ablation(spark, sf_dir):
     """The objective's clustering against chains by Hamming distance and k-means on bits, same features."""
     d, fs, qs, rows = tables.denormalized(spark, sf_dir), features(spark, sf_dir), parsed(spark, TEST, "test"), []
     counts = V.count_vectors(V.with_vector(d, [f.sql for f in fs]))
-    plans = [("agglomerate", L.analyse(d, fs, MIN_SIZE)), ("agglomerate, unit weights", L.analyse(d, fs, MIN_SIZE, "unit", "one")), ("hamming", L.analyse(d, fs, MIN_SIZE, method=cluster.hamming)),
+    plans = [("agglomerate", L.analyse(d, fs, min_size(spark, sf_dir))), ("agglomerate, unit weights", L.analyse(d, fs, min_size(spark, sf_dir), "unit", "one")), ("hamming", L.analyse(d, fs, min_size(spark, sf_dir), method=cluster.hamming)),
              ("kmeans", baselines.kmeans_blocks(counts, len(fs), 12))]
     for name, routing in plans:
-        lay = L.describe(L.assign(d, fs, routing), fs)
+        lay = L.describe(L.assign(d, fs, routing, "l_shipdate"), fs)
         rows.append((name, len(lay.blocks), float(metrics.tuples_scanned(lay, qs, use_ranges=False).mean() / lay.rows), metrics.objective(lay)))
     return spark.createDataFrame(rows, "method string, blocks long, share double, objective double")
 
@@ -511,20 +692,25 @@ def explain_skip(spark, sf_dir):
 
 @query("SELECT 0::BIGINT AS lost")
 def false_skips(spark, sf_dir):
-    """Rows lost or invented by the skipping scan over one query of each template: none."""
+    """Rows lost or invented by the skipping scan over all test queries: none."""
     d = tables.denormalized(spark, sf_dir)
-    return spark.createDataFrame([(metrics.false_skips(spark, main_layout(spark, sf_dir), d, [q["where"] for q in FIRST.values()]),)], "lost long")
+    return spark.createDataFrame([(metrics.false_skips(spark, main_layout(spark, sf_dir), d, [q["where"] for q in TEST]),)], "lost long")
 
 
 @query()
 def workload_drift(spark, sf_dir):
-    """Coverage of a moved-on workload before and after the features are mined anew."""
+    """A workload that moves on: coverage of, and share scanned by, its later queries, with the features of the earlier
+    log and after the layout was reorganised for the later one."""
     old, new, late = (workload.drift(s, 30, y, "x") for s, y in ((5, (1996, 1997)), (6, (1999, 2000)), (7, (1999, 2000))))
     d = tables.denormalized(spark, sf_dir)
     log = lambda qs: [(q["query_id"], 1, sqlfilters.extract(spark, q["sql"])) for q in qs]
-    late_q = [c for _, _, c in log(late)]
-    rows = [(n, float(metrics.predictability(mining.select(spark, log(qs), d, 15, "benefit", 2), late_q))) for n, qs in (("before", old), ("after", new))]
-    return spark.createDataFrame(rows, "features string, covered double")
+    late_q, size, rows = [c for _, _, c in log(late)], 4 * min_size(spark, sf_dir), []
+    lay = None
+    for name, qs in (("before", old), ("after", new)):
+        fs = mining.select(spark, log(qs), d, 15, "benefit", 2)
+        lay = L.load(d, fs, fresh(spark, "drift"), size) if lay is None else L.reorganise(spark, lay, fs, size)
+        rows.append((name, lay.version, float(metrics.predictability(fs, late_q)), _share(lay, late_q)))
+    return spark.createDataFrame(rows, "features string, version int, covered double, share double")
 
 
 # --- answers through the skipping scan ------------------------------------------------------------------
@@ -542,9 +728,9 @@ _ANSWERS = {
 }
 
 
-def _answer(t: str) -> str:
-    what, how = _ANSWERS[t]
-    return f"SELECT {what.format(r=_REV)} FROM denorm WHERE {FIRST[t]['where']} {how}"
+def _answer(q: dict) -> str:
+    what, how = _ANSWERS[q["template"].removesuffix("n")]
+    return f"SELECT {what.format(r=_REV)} FROM denorm WHERE {q['where']} {how}"
 
 
 def _duck(text: str) -> str:
@@ -552,16 +738,19 @@ def _duck(text: str) -> str:
     return text.replace("year(o_orderdate) AS o_year", "year(o_orderdate)::INT AS o_year")
 
 
-def _skip(t: str):
+def _skip(t: str, q: dict):
     def run(spark, sf_dir):
-        return scan.sql(spark, _answer(t), {"denorm": main_layout(spark, sf_dir)})
+        return scan.sql(spark, _answer(q), {"denorm": main_layout(spark, sf_dir)})
 
     run.__name__ = f"skip_{t}"
-    return query(f"{D} {_duck(_answer(t))}")(run)
+    return query(f"{D} {_duck(_answer(q))}")(run)
 
 
 for _t in _ANSWERS:
-    _skip(_t)
+    _skip(_t, FIRST[_t])
+#: The first template with the order date bound to the ship date's season, as it is in the published benchmark.
+NARROW = workload.generate(2, 10, "test", workload.EXTRA)
+_skip("q3n", NARROW[0])
 
 
 def _rows_of(name: str, where: str, cols: str, layout, source: str):
@@ -581,11 +770,11 @@ for _i, _f in enumerate(["lang = 'de' AND n_chars >= 2000", "quality = 1 AND n_c
 @query(f"{D} SELECT l_orderkey, l_linenumber, l_quantity, l_discount FROM denorm WHERE l_quantity < 5 AND l_discount >= 0.09")
 def skip_block_source(spark, sf_dir):
     """The Python data source over the same layout, with filters pushed to it."""
-    from .sources.blocksource import BlockSource, encoded
+    from .sources.blocksource import BlockSource
 
     spark.dataSource.register(BlockSource)
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
-    df = spark.read.format("blocks").option("layout", encoded(main_layout(spark, sf_dir))).load()
+    df = spark.read.format("blocks").option("path", main_layout(spark, sf_dir).path).load()
     return df.where("l_quantity < 5 AND l_discount >= 0.09").select("l_orderkey", "l_linenumber", "l_quantity", "l_discount")
 
 
@@ -594,8 +783,8 @@ def skip_after_reorganise(spark, sf_dir):
     """The same rows in a new version of the layout, reopened from its catalog."""
     d = tables.denormalized(spark, sf_dir)
     path = fresh(spark, "reorganised")
-    first = L.load(d, features(spark, sf_dir)[:3], path, 200)
-    L.reorganise(spark, first, features(spark, sf_dir), 100)
+    first = L.load(d, features(spark, sf_dir)[:3], path, 400)
+    L.reorganise(spark, first, features(spark, sf_dir), 300)
     again = L.open_layout(spark, path)
     assert again.version == 2
     return scan.read(spark, again, FIRST["q14"]["where"]).agg(F.count("*").alias("n"), F.round(F.sum("l_quantity"), 2).alias("quantity"))
@@ -605,8 +794,8 @@ def skip_after_reorganise(spark, sf_dir):
 def skip_after_append(spark, sf_dir):
     """A batch of later months joins a layout of the earlier ones."""
     d, cut = tables.denormalized(spark, sf_dir), F.lit("1998-06-01").cast("timestamp_ntz")
-    lay = L.load(d.where(F.col("part_key") < cut), features(spark, sf_dir), fresh(spark, "appended"), 100)
-    lay = L.append(spark, lay, d.where(F.col("part_key") >= cut), 100)
+    lay = L.load(d.where(F.col("part_key") < cut), features(spark, sf_dir), fresh(spark, "appended"), 400)
+    lay = L.append(spark, lay, d.where(F.col("part_key") >= cut), 400)
     return scan.read(spark, lay, FIRST["q6"]["where"]).agg(F.count("*").alias("n"), F.round(F.sum("l_quantity"), 2).alias("quantity"))
 
 
@@ -625,15 +814,16 @@ def streamed_vector_counts(spark, sf_dir):
     return got.select(F.col("day.start").cast("timestamp_ntz").alias("part_key"), "fv", "n")
 
 
-@query("SELECT event_id, user_id, event_type, value FROM events WHERE event_type = 'error' AND value < 10")
+@query("SELECT event_id, user_id, event_type, value, true AS both_tiers FROM events WHERE event_type = 'error' AND value < 10")
 def skip_raw_and_organised_stream(spark, sf_dir):
-    """Events ingested raw, the first half of the month organised: a query reads both layouts."""
-    path, fs = fresh(spark, "stream"), fixed(spark, EVENT_FEATURES)
-    ingest.ingest(_event_stream(spark, sf_dir), path, fs, ["ts", "user_id", "event_type", "value"], fresh(spark, "stream-checkpoint")).awaitTermination()
-    done, rest = ingest.organise_closed(spark, ingest.raw(spark, path, [0]), fs, fresh(spark, "organised"), "2024-01-16", 20)
-    where = "event_type = 'error' AND value < 10"
-    raw_rows = scan.read(spark, rest, where + " AND ts >= '2024-01-16'")
-    return scan.read(spark, done, where).unionByName(raw_rows).select("event_id", "user_id", "event_type", "value")
+    """Events ingested raw, and organised up to where the watermark closes their days: a query reads both layouts."""
+    raw, done, fs = fresh(spark, "stream"), fresh(spark, "organised"), fixed(spark, EVENT_FEATURES)
+    ingest.ingest(_event_stream(spark, sf_dir), raw, fs, ["ts", "user_id", "event_type", "value"], fresh(spark, "stream-checkpoint")).awaitTermination()
+    ingest.organise_as_days_close(_event_stream(spark, sf_dir), raw, done, fs, 20, fresh(spark, "stream-checkpoint")).awaitTermination()
+    organised = L.open_layout(spark, done)
+    left = ingest.still_raw(L.open_layout(spark, raw, 0), organised)
+    rows = ingest.read(spark, raw, done, "event_type = 'error' AND value < 10")
+    return rows.select("event_id", "user_id", "event_type", "value", F.lit(organised.rows > 0 and left.rows > 0).alias("both_tiers"))
 
 
 @query("""SELECT w AS window_start, count(*)::BIGINT AS queries, count_if(event_type = 'purchase')::BIGINT AS purchases, count_if(event_type = 'error' AND value < 10)::BIGINT AS errors
@@ -702,6 +892,46 @@ def op_strings(spark, sf_dir):
     return tables.table(spark, sf_dir, "pages").groupBy(F.split_part("url", F.lit("/"), F.lit(3)).alias("host")).agg(F.count("*").alias("n"), F.sum(F.length("html")).alias("chars"))
 
 
+@query(f"{D} SELECT bit, count_if((fv >> bit) & 1 = 1)::BIGINT AS n FROM (SELECT unnest(range(0, {len(FIXED)}))::INT AS bit, fv FROM (SELECT ({V.vector_sql(FIXED)})::BIGINT AS fv FROM denorm)) GROUP BY bit")
+def op_table_function(spark, sf_dir):
+    """An Arrow table function that lists the bits of a vector, called sideways for each distinct vector."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="bit int, met boolean", useArrow=True)
+    class VectorBits:
+        def eval(self, fv: int, m: int):
+            for i in range(m):
+                yield i, bool(fv >> i & 1)
+
+    spark.udtf.register("vector_bits", VectorBits)
+    vector_counts(spark, sf_dir).groupBy("fv").agg(F.sum("n").alias("n")).createOrReplaceTempView("counted_vectors")
+    got = spark.sql(f"SELECT bit, n, met FROM counted_vectors, LATERAL vector_bits(fv, {len(FIXED)})")
+    return got.groupBy("bit").agg(F.sum(F.when(F.col("met"), F.col("n")).otherwise(0)).alias("n"))
+
+
+@query(f"""WITH v AS (SELECT DISTINCT lo, hi FROM (VALUES {_values(_ship_ranges(TRAIN))}) t(query_id, lo, hi))
+SELECT s.lo, s.hi, g.lo AS general_lo, g.hi AS general_hi FROM v s JOIN v g ON g.lo <= s.lo AND s.hi <= g.hi AND (s.lo <> g.lo OR s.hi <> g.hi)""")
+def op_range_join(spark, sf_dir):
+    """Which ship-date range implies which, as a join on the ends; the dictionary's size bounds both sides."""
+    v = spark.createDataFrame([(lo, hi) for _, lo, hi in _ship_ranges(TRAIN)], "lo string, hi string").distinct()
+    g = F.broadcast(v.select(F.col("lo").alias("general_lo"), F.col("hi").alias("general_hi")))
+    return v.join(g, (F.col("general_lo") <= F.col("lo")) & (F.col("hi") <= F.col("general_hi")) & ((F.col("lo") != F.col("general_lo")) | (F.col("hi") != F.col("general_hi"))))
+
+
+_JOINS = "l_orderkey = o_orderkey AND o_custkey = c_custkey"
+
+
+@query(f"SELECT query_id::BIGINT AS query_id, n::BIGINT AS n_items, true AS same FROM (VALUES {_values((q['query_id'], 3) for q in TEST if q['template'] == 'q3')}) t(query_id, n)")
+def joins_dropped(spark, sf_dir):
+    """The first template over its three tables: without its join conditions it is the query on the denormalised table."""
+    rows, joins = [], {frozenset(x.split(" = ")) for x in _JOINS.split(" AND ")}
+    for q in (q for q in TEST if q["template"] == "q3"):
+        whole = sqlfilters.extract(spark, f"SELECT * FROM lineitem, orders, customer WHERE {_JOINS} AND {q['where']}")
+        left = sqlfilters.denormalize_query(whole, joins)
+        rows.append((q["query_id"], len(left), left == sqlfilters.extract(spark, q["sql"]) and len(whole) == len(left) + 2))
+    return spark.createDataFrame(rows, "query_id long, n_items long, same boolean")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One forecast query through the skipping scan, with the tuples it scanned beside those of the table."""
     lay = main_layout(spark, sf_dir)

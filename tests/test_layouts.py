@@ -70,17 +70,64 @@ def test_support_and_pruning(spark):
     assert [f.sql for f in kept] == ["((x < 10))"]
 
 
+def _log(spark, n, templates):
+    return [(q["query_id"], 1 + q["query_id"] % 2, sqlfilters.extract(spark, q["sql"])) for q in workload.generate(9, n, "x") if q["template"] in templates]
+
+
 def test_bitmap_and_join_mining_agree(spark):
-    log = [(q["query_id"], 1, sqlfilters.extract(spark, q["sql"])) for q in workload.generate(9, 6, "x") if q["template"] in ("q6", "q10", "q14")]
+    log = _log(spark, 6, ("q6", "q10", "q14"))
     items = mining.dictionary([c for _, _, c in log])
     pairs = mining.implied_pairs(items)
-    w = np.ones(len(log), int)
-    by_bits = {k: int(m.sum()) for k, m in mining.mine_bitmaps(mining.bitmaps(log, items, pairs), w, pairs, 3, 2).items()}
+    assert set(pairs) == {(i, j) for i, x in enumerate(items) for j, y in enumerate(items) if i != j and P.clause_implies(x, y)}
+    w = np.array([x[1] for x in log])
+    by_bits = {k: int(w[m].sum()) for k, m in mining.mine_bitmaps(mining.bitmaps(log, items, pairs), w, pairs, 3, 3).items()}
     closed = mining.close_queries(mining.item_frame(spark, log, items), pairs)
-    by_join = {tuple(r["items"]): r["support"] for r in mining.mine(closed, pairs, 3, 2).collect()}
+    by_join = {tuple(r["items"]): r["support"] for r in mining.mine(closed, pairs, 3, 3).collect()}
     assert by_bits == by_join
     for x, s in list(by_bits.items())[:40]:
-        assert s == sum(P.subsumes(tuple(items[i] for i in x), c) for _, _, c in log)
+        assert s == sum(k for _, k, c in log if P.subsumes(tuple(items[i] for i in x), c))
+
+
+def test_complete_sets_agree_both_ways(spark):
+    """Bitmaps and joins choose the same candidates, wide clauses of an OR included, and each is complete: no item can be
+    added that all its queries have."""
+    log = _log(spark, 3, ("q6", "q14", "q19"))
+    a, _ = mining.marked_candidates(spark, log, 3, 3, closed=True)
+    b, none = mining.marked_candidates(spark, log, 3, 3, closed=True, cells=0)
+    assert none is None and a == b and any(len({x.col for x in c}) > 1 for f in a for c in f.cnf)
+    for f in a[:30]:
+        assert f.support == sum(w for _, w, c in log if P.subsumes(f.cnf, c))
+
+
+def test_policies_against_brute_force(spark, denorm):
+    log = _log(spark, 4, ("q5", "q6", "q10", "q14"))
+    queries, weights = [c for _, _, c in log], [w for _, w, _ in log]
+    found, cover = mining.marked_candidates(spark, log, 3, 2, closed=True)
+    assert (cover == np.array([[P.subsumes(f.cnf, q) for q in queries] for f in found])).all()
+    one, three = (mining.prune_strict(mining.candidates(spark, log, 3, k)) for k in (1, 3))
+    assert [f.sql for f in one] == [f.sql for f in three]  # larger sets never stay
+    assert not any(P.subsumes(a.cnf, b.cnf) for i, a in enumerate(one) for b in one[i + 1 :])
+    kept = mining.prune_closed(found, queries, cover)
+    alike = {tuple(P.subsumes(f.cnf, q) for q in queries) for f in found}
+    assert len(kept) == len(alike)
+    share = mining.selectivities(denorm, found, sample=10**9)
+    want = [denorm.where(f.sql).count() / denorm.count() for f in found[:12]]
+    assert np.allclose(share[:12], want)
+    chosen, best, left = [], np.zeros(len(queries)), list(range(len(found)))
+    for _ in range(5):  # greedy by its definition
+        gains = [sum(w * max(0, (1 - share[i]) * cover[i, k] - best[k]) for k, w in enumerate(weights)) for i in left]
+        i = left.pop(int(np.argmax(gains)))
+        chosen.append(found[i].sql)
+        best = np.maximum(best, (1 - share[i]) * cover[i])
+    assert [f.sql for f in mining.select_benefit(found, queries, weights, share, 5, cover)] == chosen
+
+
+def test_widened_logs_still_subsume(spark):
+    log = _log(spark, 20, ("q6", "q14", "q3"))
+    wide = mining.widen(log, 4)
+    for (_, _, a), (_, _, b) in zip(log, wide, strict=True):
+        assert P.subsumes(b, a)
+    assert len(mining.dictionary([c for _, _, c in wide])) < len(mining.dictionary([c for _, _, c in log]))
 
 
 def test_filters_round_trip(spark, denorm):
@@ -216,8 +263,49 @@ def test_replayed_batch_replaces_itself(spark, sf_tiny, tmp_path):
 
     rows = ingest.with_day(tables.table(spark, sf_tiny, "events")).withColumn("block", F.lit(0).cast("long"))
     for _ in range(2):
-        got = L.write(rows, f"{tmp_path}/batch=0", 0, [], ["ts"], name="raw", organised=False)
-    assert got.rows == rows.count() == L.open_layout(spark, f"{tmp_path}/batch=0").rows
+        got = L.write(rows, str(tmp_path), 0, [], ["ts"], name="raw", organised=False)
+    assert got.rows == rows.count() == L.open_layout(spark, str(tmp_path)).rows
+
+
+def test_days_close_by_watermark_and_late_rows_fold_in(spark, sf_tiny, tmp_path):
+    """Days arrive one by one, then a late slice of the second: closed days are organised, late rows stay raw and are
+    read there, and folding them in changes no answer."""
+    from blockskip.streaming import ingest
+
+    events = tables.table(spark, sf_tiny, "events").where("ts < '2024-01-06'")
+    late = events.where("ts >= '2024-01-02' AND ts < '2024-01-03' AND event_id % 3 = 0")
+    source, raw, done = (str(tmp_path / x) for x in ("source", "raw", "done"))
+    fs = [mining.Feature(sqlfilters.condition(spark, c), 1) for c in ("event_type = 'purchase'", "value < 10")]
+    put = lambda df: df.coalesce(1).write.mode("append").parquet(source)
+    put(events.where("ts < '2024-01-02'"))
+
+    def run():
+        stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(source)
+        ingest.ingest(stream, raw, fs, ["ts", "value"], str(tmp_path / "c1")).awaitTermination()
+        ingest.organise_as_days_close(stream, raw, done, fs, 5, str(tmp_path / "c2")).awaitTermination()
+
+    run()
+    put(events.where("ts >= '2024-01-02' AND ts < '2024-01-03'").exceptAll(late))
+    run()
+    for a, b in (("03", "04"), ("04", "05"), ("05", "06")):
+        put(events.where(f"ts >= '2024-01-{a}' AND ts < '2024-01-{b}'"))
+    run()
+    put(late)
+    run()
+    tiers = lambda: (L.open_layout(spark, done), ingest.still_raw(L.open_layout(spark, raw, 0), L.open_layout(spark, done)))
+    organised, left = tiers()
+    days = set(organised.blocks["part_key"])
+    assert "2024-01-02" in days and "2024-01-05" not in days and organised.rows + left.rows == events.count()
+    assert (left.blocks["part_key"] == "2024-01-02").any() and not left.blocks["organised"].any()
+    for where in ("event_type = 'purchase'", "value < 5", "ts >= '2024-01-02' AND ts < '2024-01-03'"):
+        assert ingest.read(spark, raw, done, where).select("event_id").exceptAll(events.where(where).select("event_id")).isEmpty()
+        assert ingest.read(spark, raw, done, where).count() == events.where(where).count()
+    ingest.fold_late(spark, raw, done, fs, 5)
+    again, rest = tiers()
+    assert not (rest.blocks["part_key"] == "2024-01-02").any() and again.rows + rest.rows == events.count()
+    assert ingest.read(spark, raw, done, "value < 5").count() == events.where("value < 5").count()
+    ingest.fold_late(spark, raw, done, fs, 5)
+    assert tiers()[0].rows == again.rows
 
 
 def test_block_source(spark, denorm, layout):
