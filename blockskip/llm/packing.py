@@ -38,16 +38,16 @@ class Tokens:
     """Ids of texts as little-endian 32-bit bytes.
 
     The vocabulary and its ids are the tokenizer file's; the byte-pair merging is done by a faster encoder
-    built from that file, which is held against the tokenizer itself when it is loaded."""
+    built from that file, which is held against the tokenizer itself when it is loaded.  A text that holds the string
+    of an added token (an end-of-text mark, say) is left to the tokenizer, which gives that token's id."""
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         import tiktoken
         from tokenizers import Tokenizer
 
-        tokenizer = Tokenizer.from_file(path)
-        tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
-        special = {t.content for t in tokenizer.get_added_tokens_decoder().values()}
+        self.tokenizer = tokenizer = Tokenizer.from_file(path)
+        self.special = special = {t.content for t in tokenizer.get_added_tokens_decoder().values()}
         alphabet = byte_alphabet()
         ranks = {bytes(alphabet[c] for c in t): i for t, i in tokenizer.get_vocab(with_added_tokens=True).items() if t not in special}
         pattern = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"  # fixed value: byte-level splitting
@@ -57,6 +57,8 @@ class Tokens:
                 raise ValueError("not a byte-level vocabulary whose ids are in the order of its merges")
 
     def encode(self, text: str) -> bytes:
+        if any(x in text for x in self.special):
+            return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
         return np.array(self.encoder.encode_ordinary(text), "<u4").tobytes()
 
 
