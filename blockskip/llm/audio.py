@@ -35,6 +35,8 @@ BITRATES = {
 }
 RATES = (44100, 48000, 32000)
 OWNER = b"payload-length\x00"
+# Fixed values of layer II: bits of each subband's allocation, by table (runs of subbands and their bits).
+ALLOCATION = (((11, 4), (12, 3), (4, 2)), ((11, 4), (12, 3), (7, 2)), ((2, 4), (6, 3)), ((2, 4), (10, 3)), ((4, 4), (7, 3), (19, 2)))
 _SIDE = 17  # bytes of side information of a mono frame of layer III, version 1
 
 
@@ -63,7 +65,60 @@ def frame_crc(protected: bytes) -> int:
 class Header:
     """What the four header bytes say."""
 
-    __slots__ = ("bitrate", "checked", "kind", "layer", "length", "rate", "samples", "side", "version1")
+    __slots__ = ("bitrate", "bound", "channels", "checked", "kind", "layer", "length", "rate", "samples", "side", "version1")
+
+
+def _bits(data: bytes, at: int, n: int) -> int:
+    """``n`` bits from bit ``at`` on."""
+    end = at + n
+    return int.from_bytes(data[at // 8 : (end + 7) // 8], "big") >> (-end % 8) & ((1 << n) - 1)
+
+
+def _bit_crc(data: bytes, bits: int) -> int:
+    """The check over a number of bits."""
+    c = 0xFFFF
+    for i in range(bits):
+        c = ((c << 1) & 0xFFFF) ^ (0x8005 if (c >> 15) ^ (data[i // 8] >> (7 - i % 8) & 1) else 0)
+    return c
+
+
+def protected_bits(h: Header, body: bytes) -> int:
+    """How many bits of a frame's body its check covers: the side information of layer III, the bit allocation of
+    layer I, the allocation and scale factor selection of layer II."""
+    if h.layer == 3:
+        return 8 * h.side
+    if h.layer == 1:
+        return 4 * (h.channels * min(h.bound, 32) + 32 - min(h.bound, 32))
+    each = h.bitrate // h.channels
+    if not h.version1:
+        table = 4
+    elif (h.rate == 48000 and each >= 56) or 56 <= each <= 80:
+        table = 0
+    elif h.rate != 48000 and each >= 96:
+        table = 1
+    else:
+        table = 2 if h.rate != 32000 and each <= 48 else 3
+    at, chosen, subband = 0, 0, 0
+    for run, width in ALLOCATION[table]:
+        for _ in range(run):
+            shared = subband >= h.bound
+            for _ in range(1 if shared else h.channels):
+                used = at + width <= 8 * len(body) and _bits(body, at, width) > 0
+                chosen += used * (h.channels if shared else 1)
+                at += width
+            subband += 1
+    return at + 2 * chosen
+
+
+def check_holds(h: Header, frame: bytes) -> bool:
+    """Whether a checked frame's 16 bits agree with what they protect."""
+    if len(frame) < 6:
+        return False
+    told, body = struct.unpack(">H", frame[4:6])[0], frame[6:]
+    if h.layer == 3:
+        return len(body) >= h.side and told == frame_crc(frame[2:4] + body[: h.side])
+    bits = protected_bits(h, body)
+    return bits <= 8 * len(body) and told == _bit_crc(frame[2:4] + body, 16 + bits)
 
 
 @lru_cache(maxsize=4096)
@@ -84,6 +139,8 @@ def header(b: bytes) -> Header | None:
     h.length = (12000 * h.bitrate // h.rate + pad) * 4 if layer == 1 else h.samples // 8 * 1000 * h.bitrate // h.rate + pad
     mono = b[3] >> 6 == 3
     h.side = 0 if layer != 3 else (17 if mono else 32) if h.version1 else (9 if mono else 17)
+    h.channels = 1 if mono else 2
+    h.bound = 4 * ((b[3] >> 4 & 3) + 1) if b[3] >> 6 == 1 else 32
     h.checked = not b[1] & 1
     h.kind = (version, layer, h.rate)
     return h
@@ -131,6 +188,40 @@ def store(payload: bytes) -> bytes:
     return tag + opening + table + bytes(fits - len(table)) + b"".join(frames)
 
 
+def seek_table(frame: bytes, body: int) -> dict | None:
+    """The variable-bitrate table that a first frame carries, of either kind; None if it carries none or a broken one.
+
+    ``points`` are 100 shares of the stream in 256ths, or the bytes that each entry spans."""
+    if frame[body : body + 4] in (b"Xing", b"Info") and len(frame) >= body + 8:
+        flags = struct.unpack(">I", frame[body + 4 : body + 8])[0]
+        n = (flags & 1) + (flags >> 1 & 1)
+        end = body + 8 + 4 * n
+        if len(frame) < end + 100 * (flags >> 2 & 1):
+            return None
+        fields = list(struct.unpack(f">{n}I", frame[body + 8 : end]))
+        points = list(frame[end : end + 100]) if flags & 4 else []
+        return {"kind": "shares", "frames": fields[0] if flags & 1 else None, "bytes": fields[-1] if flags & 2 else None, "points": points}
+    if frame[36:40] == b"VBRI" and len(frame) >= 62:
+        size, frames, entries, scale, width, per = struct.unpack(">IIHHHH", frame[46:62])
+        if width not in (1, 2, 3, 4) or len(frame) < 62 + entries * width:
+            return None
+        points = [scale * int.from_bytes(frame[62 + width * i : 62 + width * (i + 1)], "big") for i in range(entries)]
+        return {"kind": "spans", "frames": frames, "bytes": size, "points": points, "per": per}
+    return None
+
+
+def seek_points(table: dict, stop: int) -> list[int]:
+    """Byte offsets that a table's entries point to."""
+    if table["kind"] == "shares":
+        whole = table["bytes"] or stop - table["at"]
+        return [table["at"] + p * whole // 256 for p in table["points"]]
+    out, at = [], table["at"]
+    for span in table["points"]:
+        out.append(at)
+        at += span
+    return out
+
+
 def probe(media: bytes) -> dict:
     """Parse a stream: tags, table, frames, checks, samples, seek offsets, and the carried bytes if a tag tells their number."""
     n, at, tags, carried = len(media), 0, [], None
@@ -161,8 +252,7 @@ def probe(media: bytes) -> dict:
             after = at + h.length
             if after > stop or (after + 4 <= stop and header(bytes(media[after : after + 4])) is None and not (kind is not None and after > stop - 4)):
                 # a frame whose successor is no frame is trusted only if its check agrees
-                whole = after <= stop and h.checked and h.layer == 3
-                if not whole or struct.unpack(">H", media[at + 4 : at + 6])[0] != frame_crc(bytes(media[at + 2 : at + 4] + media[at + 6 : at + 6 + h.side])):
+                if not (after <= stop and h.checked and check_holds(h, bytes(media[at:after]))):
                     h = None
         if h is None:
             nxt = media.find(b"\xff", at + 1, stop)
@@ -173,19 +263,12 @@ def probe(media: bytes) -> dict:
             continue
         kind, rate = h.kind, h.rate
         body = at + 4 + 2 * h.checked + h.side
-        if h.checked and h.layer == 3:
-            if struct.unpack(">H", media[at + 4 : at + 6])[0] == frame_crc(bytes(media[at + 2 : at + 4] + media[at + 6 : at + 6 + h.side])):
-                good += 1
-            else:
-                bad += 1
-        mark = media[body : body + 4]
-        if table is None and not offsets and mark in (b"Xing", b"Info"):
-            flags = struct.unpack(">I", media[body + 4 : body + 8])[0]
-            fields = [struct.unpack(">I", media[body + 8 + 4 * i : body + 12 + 4 * i])[0] for i in range((flags & 1) + (flags >> 1 & 1))]
-            table = {"frames": fields[0] if flags & 1 else None, "bytes": fields[-1] if flags & 2 else None, "seek": flags >> 2 & 1}
-        elif table is None and not offsets and media[at + 36 : at + 40] == b"VBRI":
-            size, frames = struct.unpack(">II", media[at + 46 : at + 54])
-            table = {"frames": frames, "bytes": size, "seek": 1}
+        if h.checked:
+            holds = check_holds(h, bytes(media[at:after]))
+            good, bad = good + holds, bad + (not holds)
+        found = None if table is not None or offsets else seek_table(bytes(media[at:after]), body - at)
+        if found is not None:
+            table = found | {"at": at}
         else:
             offsets.append(at)
             samples += h.samples
@@ -193,6 +276,8 @@ def probe(media: bytes) -> dict:
             parts.append(media[body : at + h.length])
         at += h.length
     skipped += max(0, stop - at)
+    if table is not None:
+        table["seeks"] = seek_points(table, stop)
     payload = b"".join(parts)[:carried] if carried is not None else b""
     return {"tags": tags, "table": table, "offsets": offsets, "samples": samples, "rate": rate, "good": good, "bad": bad, "resyncs": resyncs,
             "skipped": skipped, "variable": len(bitrates) > 1, "payload": payload}
