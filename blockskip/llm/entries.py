@@ -85,19 +85,30 @@ WITH d AS (
   SELECT *, (1.5::DOUBLE * (SELECT sum(source_size) FROM s)::DOUBLE
       - coalesce(sum(2 * source_size) OVER (ORDER BY n ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::DOUBLE)
     / ((SELECT sum(weight) FROM w) - coalesce(sum(weight) OVER (ORDER BY n ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) AS level FROM o
-), k AS (
+), f AS (
   SELECT min(n) AS first_open FROM c WHERE level * weight <= 2 * source_size
 ), t AS (
-  SELECT source, source_size, CASE WHEN n < coalesce(first_open, n + 1) THEN 2.0 * source_size
-    ELSE (SELECT level FROM c AS x WHERE x.n = first_open) * weight END::DOUBLE AS target FROM c, k
+  SELECT source, source_size, rank, CASE WHEN n < coalesce(first_open, n + 1) THEN 2.0 * source_size
+    ELSE (SELECT level FROM c AS x WHERE x.n = first_open) * weight END::DOUBLE AS target FROM c, f
 ), q AS (
-  SELECT d.doc_id, d.size, t.source_size, t.target,
-    coalesce(sum(d.size) OVER (PARTITION BY d.source ORDER BY d.place ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS head
+  SELECT row_number() OVER () AS row, d.doc_id, d.size, t.source_size, t.target, t.rank,
+    coalesce(sum(d.size) OVER (PARTITION BY d.source ORDER BY d.place ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS head,
+    greatest(1, floor(t.target / {mixing.GRAIN}))::BIGINT AS grain
   FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source
+), e AS (
+  SELECT *, unnest([0, 1]) AS epoch FROM q WHERE size > 0 AND target > 0
+), k AS (
+  SELECT *, unnest(range(0, (size - 1) // grain + 1)) AS k FROM e
+), p AS (
+  SELECT row, rank, epoch * source_size + head + least(size, (k + 1) * grain) AS upto, least(size, (k + 1) * grain) - k * grain AS words, target FROM k
+), m AS (
+  SELECT row, words, coalesce(sum(words) OVER (ORDER BY upto::DOUBLE / target, rank, upto ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS ahead FROM p
+), b AS (
+  SELECT floor(1.5::DOUBLE * sum(source_size)::DOUBLE)::BIGINT AS budget FROM s
+), x AS (
+  SELECT row, sum(greatest(0, least(words, budget - ahead)))::BIGINT AS taken FROM m, b GROUP BY row
 )
-SELECT doc_id, size, source_size, target,
-  (greatest(0, least(size, floor(target)::BIGINT - head)) + greatest(0, least(size, floor(target)::BIGINT - head - source_size)))::BIGINT AS taken
-FROM q
+SELECT doc_id, size, source_size, target, coalesce(taken, 0)::BIGINT AS taken FROM q LEFT JOIN x USING (row)
 """,
     "op6_line_first_cleaning": rf"""
 WITH d AS (SELECT doc_id, coalesce(text, '') AS text, coalesce({_WORDS}, []) AS w FROM documents),
@@ -111,8 +122,8 @@ l AS (
   SELECT *, row_number() OVER (PARTITION BY doc_id, line ORDER BY nth) > 1 AS again, length(array_to_string(lw, '')) AS chars FROM l WHERE len(lw) > 0
 ), f AS (
   SELECT doc_id, chars, again,
-    (NOT regexp_matches(line, '[.!?:;][\x22'')]*([\x20\x09-\x0D]|$)')
-     OR 2 * len(list_filter(lw, lambda x: regexp_matches(x, '[#*$%&!|<>?]{{2}}$'))) > len(lw)
+    (NOT regexp_matches(line, '[.!?:;][\x22'')]*([\x20\x09-\x0D]|$)|[{lines.STOPS}]')
+     OR length(line) - length(regexp_replace(line, '[#*$%&!|<>?]', '', 'g')) > len(lw)
      OR (len(list_filter(lw, lambda x: x IN ({", ".join(f"'{x}'" for x in lines.SEPARATORS)}))) >= 2
          AND 5 * len(list_filter(lw, lambda x: x IN ({", ".join(f"'{x}'" for x in lines.SEPARATORS)}))) >= len(lw))
      OR again OR regexp_matches(lower(line), '{"|".join(lines.PHRASES)}')) AS fails

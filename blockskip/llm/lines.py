@@ -1,9 +1,11 @@
 """Line-first cleaning: rules judge each line, failing lines go, and a document that loses too much goes too.
 
 Rules of a line that has words, in this order (the first that fires names the failure):
-punctuation - no word ends a sentence, or more than half of its words end in two marks of ``#*$%&!|<>?``;
+punctuation - no sentence ends in it, or it has more marks of ``#*$%&!|<>?`` than words.  A sentence ends with one of
+``.!?:;`` before white space, quotes or the line's end, or anywhere with a full stop of another script (Chinese and
+Japanese, Arabic and Urdu, Devanagari, Ethiopic, Armenian, Khmer, Burmese, Tibetan);
 navigation - at least two of its words are separators and they make a fifth of its words or more;
-boilerplate - it holds a stock phrase, or it equals an earlier line of the document.
+boilerplate - it holds a stock phrase of one of the listed languages, or it equals an earlier line of the document.
 
 A document is kept if the lines that stay hold at least half of its word characters.
 
@@ -25,14 +27,19 @@ from pyspark.sql import functions as F
 from . import textkernel as tk
 
 MIN_WORDS, WINDOW, MAX_REPEAT_SHARE, MIN_STAYS_SHARE = 20, 8, 30, 50
-# Separators that stand alone in menus, and stock phrases (lower case).
-SEPARATORS = ("|", "||", ">", ">>", "»", "›", "•", "·", "::")
+# Separators that stand alone in menus, stock phrases (lower case), and full stops of other scripts.
+SEPARATORS = ("|", "||", ">", ">>", "»", "›", "•", "·", "::", "/", "—", "←", "→")
 PHRASES = ("cookie policy", "privacy policy", "terms of use", "terms of service", "all rights reserved", "click here",
-           "enable javascript", "skip to content", "sign up for our newsletter", "back to top")
-ENDS = r"[.!?:;][\x22')]*([ \t-\r]|$)"
-LADEN = r"[#*$%&!|<>?]{2}(?:[ \t-\r]|$)"
-_ENDS, _LADEN = re.compile(ENDS.encode()), re.compile(rb"[#*$%&!|<>?]{2}(?=[ \t-\r]|$)")
-_PHRASES = re.compile("|".join(map(re.escape, PHRASES)).encode())
+           "enable javascript", "skip to content", "sign up for our newsletter", "back to top",
+           "datenschutzerklärung", "alle rechte vorbehalten", "zum inhalt springen", "hier klicken", "newsletter abonnieren",
+           "politique de confidentialité", "tous droits réservés", "aller au contenu", "cliquez ici", "mentions légales",
+           "política de privacidad", "todos los derechos reservados", "saltar al contenido", "haga clic aquí", "aviso legal")
+STOPS = "。！？｡؟۔।॥።՜՞։។။།"
+MARKS = "#*$%&!|<>?"
+ENDS = rf"[.!?:;][\x22')]*([ \t-\r]|$)|[{STOPS}]"
+_ENDS = re.compile(rb"[.!?:;][\x22')]*([ \t-\r]|$)|" + "|".join(STOPS).encode())
+_MARKS = MARKS.encode()
+_PHRASES = re.compile("|".join(map(re.escape, PHRASES)))
 _SEPARATORS = frozenset(x.encode() for x in SEPARATORS)
 _SYMBOL = np.zeros(256, bool)
 _SYMBOL[list(b"#*$%&|<>")] = True
@@ -40,13 +47,12 @@ _SYMBOL[list(b"#*$%&|<>")] = True
 
 def failure(line: bytes, words: list[bytes], seen: set[bytes]) -> str | None:
     """The rule that a line with words breaks; None if it stays."""
-    if not _ENDS.search(line) or 2 * len(_LADEN.findall(line)) > len(words):
+    if not _ENDS.search(line) or len(line) - len(line.translate(None, _MARKS)) > len(words):
         return "punctuation"
-    if any(x in line for x in _SEPARATORS):
-        n = sum(w in _SEPARATORS for w in words)
-        if n >= 2 and 5 * n >= len(words):
-            return "navigation"
-    if line in seen or _PHRASES.search(line.lower()):
+    n = sum(w in _SEPARATORS for w in words)
+    if n >= 2 and 5 * n >= len(words):
+        return "navigation"
+    if line in seen or _PHRASES.search(line.decode("utf-8", "replace").lower()):
         return "boilerplate"
     return None
 
