@@ -3,10 +3,15 @@
 Each distinct shingle set is a node.  A tree is a global sort of all nodes by a stretch of the signature
 that begins at its own place; neighbours in the sort whose common prefix reaches ``DEPTH`` values are
 candidates.  Candidates that hang together form a region.  A region of up to ``REGION`` nodes is judged
-whole, all pairs, in one task.  A larger region gets no longer prefix: it is cut in several independent ways into
-blocks that are judged whole, which joins nearly all of a dense region; what these links leave outside the
-region's main component is then held, in blocks, against every node of the region, so no candidate pair
-between components is left unjudged and none inside a component is judged for nothing.
+whole, all pairs, in one task.  In a larger region the prefix gets longer: some of its trees are descended, group by
+group, to the least depth in ``DEEPER`` at which a group has no more than ``REGION`` nodes, and those groups are judged
+whole.  That joins what is dense.  Pairs between the components so found are then left to an exact join: shingles are
+ordered by an estimate of how many nodes of large regions have them, rarest first, and two sets that link must share
+a shingle among the first few of both (how many follows from the sizes and the similarity, for any order).  Only such
+pairs are held against each other, so a loose region costs about what its rare shingles cost, not its square.
+
+Nodes are named by 64-bit hashes of their sets: two different sets have the same name with a chance of
+2 to the -64 a pair.  Links are decided on the sets of 64-bit shingle hashes, not on signatures.
 
 Edge cases: null or empty texts and texts without words have no shingles and link with nothing; a text
 with fewer words than a shingle has its whole sequence as its one shingle; rows with equal sets share a
@@ -31,8 +36,10 @@ TREES, DEPTH = 32, 4
 VALUES = TREES * DEPTH
 #: Nodes of a region that one task judges whole, and how many such nodes' texts one task gets of small regions.
 REGION, TOGETHER = 2048, 1024
-#: Independent ways in which a large region is cut.
-CUTS = 3
+#: Trees in which a large region is descended, and the prefix lengths tried there.
+DESCENDED, DEEPER = (3, 13, 23), (6, 8, 12, 20)
+#: Counters of the estimate by which shingles are ordered; the order decides cost, never a result.
+COUNTERS = 1 << 18
 _A = (tk.mix(np.arange(1, VALUES + 1, dtype=np.uint64)) | np.uint64(1)).astype(np.uint32)
 _B = (tk.mix(np.arange(1001, VALUES + 1001, dtype=np.uint64)) | np.uint64(1)).astype(np.uint32)
 
@@ -221,14 +228,14 @@ def labels(link: np.ndarray) -> np.ndarray:
 
 
 def _read(table: pa.Table, width: int) -> tuple[list[int], list[int], list[np.ndarray]]:
-    """Region, node and set of each distinct node of a task's rows whose text has that node's name."""
+    """Region, node and set of each distinct node of each region of a task's rows, whose text has that node's name."""
     region, node = table.column("region").to_pylist(), table.column("node").to_pylist()
-    out: dict[int, tuple[int, np.ndarray]] = {}
+    out: dict[tuple[int, int], np.ndarray] = {}
     for r, n, s in zip(region, node, shingle_sets(table.column("text"), width), strict=True):
-        if n not in out and name(s) == n:
-            out[n] = (r, s)
-    order = sorted(out, key=lambda n: (out[n][0], n))
-    return [out[n][0] for n in order], order, [out[n][1] for n in order]
+        if (r, n) not in out and name(s) == n:
+            out[r, n] = s
+    order = sorted(out)
+    return [r for r, _ in order], [n for _, n in order], [out[x] for x in order]
 
 
 def _edges(a: list[int], b: list[int]) -> pa.Table:
@@ -253,51 +260,117 @@ def judged(rows: DataFrame, width: int, similarity: int) -> DataFrame:
     return rows.groupBy("task").applyInArrow(run, "a long, b long")
 
 
-def _outsiders(left: DataFrame, right: DataFrame, width: int, similarity: int) -> DataFrame:
-    """Links between the nodes of left and right that meet in a task."""
+def _descended(nodes: DataFrame) -> DataFrame:
+    """(node, grp): groups of nodes of large regions, from (node, region, signature), each in its tree at its own depth.
+
+    A group that is still too large at the greatest depth is dealt into parts by a hash."""
+    keys = [f"k{d}" for d in DEEPER]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            sig = np.frombuffer(b"".join(batch.column("signature").to_pylist()), np.uint32).reshape(-1, VALUES).astype(np.uint64)
+            for t in DESCENDED:
+                cols = [np.ascontiguousarray(sig[:, (t * DEPTH + np.arange(d)) % VALUES]) for d in DEEPER]
+                found = [pa.array(tk.run_hashes(c.ravel(), d)[::d].view(np.int64)) for c, d in zip(cols, DEEPER, strict=True)]
+                tree = pa.array(np.full(len(sig), t, np.int32))
+                yield pa.RecordBatch.from_arrays([batch.column("node"), batch.column("region"), tree, *found], ["node", "region", "tree", *keys])
+
+    rows = durable(nodes.select("node", "region", "signature").mapInArrow(run, "node long, region long, tree int, " + ", ".join(f"{k} long" for k in keys)))
+    left, out = rows, None
+    for i, k in enumerate(keys):
+        sizes = left.groupBy("region", "tree", k).agg(F.count("*").alias("n"))
+        placed = left.join(sizes, ["region", "tree", k])
+        last = i + 1 == len(keys)
+        part = F.pmod(F.xxhash64("node"), (F.col("n") / REGION + 1).cast("int")) if last else F.lit(0)
+        done = (placed if last else placed.where(F.col("n") <= REGION)).select("node", F.xxhash64("region", "tree", F.lit(i), k, part).alias("grp"))
+        out = done if out is None else out.union(done)
+        left = placed.where(F.col("n") > REGION).drop("n")
+    return out
 
-    def run(key: tuple, some: pa.Table, others: pa.Table) -> pa.Table:
-        _, n1, s1 = _read(some, width)
-        _, n2, s2 = _read(others, width)
-        a, b = [], []
-        if n1 and n2:
-            for i, j in np.argwhere(linked(s1 + s2, similarity, len(n1))[:, len(n1) :]):
-                if n1[i] != n2[j]:
-                    a.append(n1[i])
-                    b.append(n2[j])
-        return _stars(a, b)
 
-    return left.groupBy("task").cogroup(right.groupBy("task")).applyInArrow(run, "a long, b long")
+def _slots(shingles: np.ndarray) -> np.ndarray:
+    return (shingles & np.uint64(COUNTERS - 1)).astype(np.int64)
 
 
-def _stars(a: list[int], b: list[int]) -> pa.Table:
-    from .graph import union_find
+def _counts(texts: DataFrame, width: int) -> np.ndarray:
+    """About how many sets hold each shingle, by a hash of it: COUNTERS numbers, whatever the data's size."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = np.zeros(COUNTERS, np.int64)
+        for batch in batches:
+            for x in shingle_sets(batch.column("text"), width):
+                np.add.at(held, _slots(x), 1)
+        at = np.flatnonzero(held)
+        yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(held[at])], ["slot", "n"])
+
+    got = texts.select("text").mapInArrow(run, "slot int, n long").groupBy("slot").agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(COUNTERS, np.int64)
+    out[got.column("slot").to_numpy()] = got.column("n").to_numpy()
+    return out
+
+
+def _rarest(members: DataFrame, counts: np.ndarray, width: int, similarity: int) -> DataFrame:
+    """(token, node, root, n, place, indexed): of each set of n shingles, rarest first, those among which a link must
+    show: with a set no smaller than itself (indexed), or with any."""
+    names = ["token", "node", "root", "n", "place", "indexed"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            parts = []
+            for k, x in enumerate(shingle_sets(batch.column("text"), width)):
+                n = len(x)
+                probe = n - -(-similarity * n // 100) + 1
+                index = n - -(-2 * similarity * n // (100 + similarity)) + 1
+                order = np.lexsort((x, counts[_slots(x)]))[:probe]
+                place = np.arange(len(order))
+                parts.append((x[order].view(np.int64), np.full(len(order), k), np.full(len(order), n), place, place < index))
+            if parts:
+                token, k, n, place, indexed = (np.concatenate(c) for c in zip(*parts, strict=True))
+                owner = [batch.column(c).take(pa.array(k)) for c in ("node", "root")]
+                yield pa.RecordBatch.from_arrays([pa.array(token), *owner, pa.array(n), pa.array(place), pa.array(indexed)], names)
+
+    return members.select("node", "root", "text").mapInArrow(run, "token long, node long, root long, n long, place long, indexed boolean")
+
+
+def _across(members: DataFrame, width: int, similarity: int) -> DataFrame:
+    """Links between nodes of different roots: members are (node, root, text)."""
+    rows = durable(_rarest(members, _counts(members, width), width, similarity))
+    names = ["node", "root", "n", "place"]
+    x = rows.where("indexed").select("token", *[F.col(c).alias(f"x_{c}") for c in names])
+    y = rows.select(F.col("token").alias("y_token"), *[F.col(c).alias(f"y_{c}") for c in names])
+    larger = (F.col("y_n") > F.col("x_n")) | ((F.col("y_n") == F.col("x_n")) & (F.col("y_node") > F.col("x_node")))
+    near = 100 * F.col("x_n") >= similarity * F.col("y_n")
+    enough = (100 + similarity) * F.least(F.col("x_n") - F.col("x_place"), F.col("y_n") - F.col("y_place")) >= similarity * (F.col("x_n") + F.col("y_n"))
+    pairs = x.join(y, (F.col("token") == F.col("y_token")) & (F.col("x_root") != F.col("y_root")) & larger & near & enough)
+    pairs = durable(pairs.select(F.col("x_node").alias("a"), F.col("y_node").alias("b")).distinct())
+    one = members.select(F.col("node").alias("a"), F.col("text").alias("text_a"))
+    two = members.select(F.col("node").alias("b"), F.col("text").alias("text_b"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            hold = []
+            for p, q in zip(*(shingle_sets(batch.column(c), width) for c in ("text_a", "text_b")), strict=True):
+                both = len(np.intersect1d(p, q, assume_unique=True))
+                hold.append(100 * both >= similarity * (len(p) + len(q) - both))
+            yield batch.select(["a", "b"]).filter(pa.array(hold, pa.bool_()))
 
-    stars = union_find(a, b)
-    return _edges(list(stars), list(stars.values()))
+    return pairs.join(one, "a").join(two, "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long")
 
 
-def _large(members: DataFrame, width: int, similarity: int) -> DataFrame:
+def _large(members: DataFrame, signatures: DataFrame, width: int, similarity: int) -> DataFrame:
     """Confirmed links of regions beyond REGION nodes: members are (region, size, node, text)."""
-    blocks = (2 * F.col("size") / REGION + 1).cast("int")
-    ways = members.withColumn("cut", F.explode(F.array(*map(F.lit, range(CUTS)))))
-    edges = judged(ways.withColumn("task", F.xxhash64("region", "cut", F.pmod(F.xxhash64("node", "cut"), blocks))), width, similarity)
-    edges = durable(edges)
+    groups = durable(_descended(members.select("node", "region").join(signatures, "node")))
+    rows = groups.join(members.select("node", "text"), "node")
+    tasks = parts_for(groups.count(), TOGETHER)
+    edges = durable(judged(rows.select(F.pmod("grp", F.lit(tasks)).alias("task"), F.col("grp").alias("region"), "node", "text"), width, similarity))
+    found = members.select("node", "text")
     if edges.isEmpty():
-        found = members.select("region", "size", "node", "text", F.col("node").alias("root"))
+        found = found.withColumn("root", F.col("node"))
     else:
-        found = members.join(components(edges), "node", "left").select("region", "size", "node", "text", F.coalesce("root", "node").alias("root"))
-    sizes = found.groupBy("region", "root").count()
-    main = sizes.groupBy("region").agg(F.max_by("root", F.struct("count", "root")).alias("main"))
-    found = durable(found.join(main, "region"))
-    outside = found.where("root <> main").select("region", "size", "node", "text", F.explode(F.sequence(F.lit(0), blocks - 1)).alias("block"))
-    outside = outside.withColumn("query", F.pmod(F.xxhash64("node", F.lit("query")), blocks))
-    queries = outside.select("region", "query").distinct()
-    every = found.withColumn("block", F.pmod(F.xxhash64("node"), blocks)).join(queries, "region")
-    task = F.xxhash64("region", "block", "query").alias("task")
-    renewed = [F.col(c).alias(c) for c in ("region", "node", "text")]  # both sides come from one table: new columns tell them apart
-    rest = _outsiders(outside.select(task, *renewed), every.select(task, *renewed), width, similarity)
-    return edges.union(rest)
+        found = found.join(components(edges), "node", "left").select("node", "text", F.coalesce("root", "node").alias("root"))
+    return edges.union(_across(durable(found), width, similarity))
 
 
 def near_duplicates(docs: DataFrame, width: int = 5, similarity: int = 80) -> DataFrame:
@@ -318,7 +391,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, similarity: int = 80) -> Da
         small = members.where(F.col("size") <= REGION).withColumn("task", F.pmod(F.xxhash64("region"), F.lit(tasks)))
         links = judged(small, width, similarity)
         if members.where(F.col("size") > REGION).limit(1).count():
-            links = links.union(_large(members.where(F.col("size") > REGION), width, similarity))
+            links = links.union(_large(members.where(F.col("size") > REGION), nodes.select("node", "signature"), width, similarity))
         links = durable(links)
         if not links.isEmpty():
             found = components(links)

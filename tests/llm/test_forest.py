@@ -40,6 +40,29 @@ def test_matches_brute_force(spark, sf_small, region, monkeypatch):
     assert got == brute([(r.doc_id, r.text) for r in docs.select("doc_id", "text").collect()], 4, 80)
 
 
+def test_loose_and_dense_regions(spark, monkeypatch):
+    """One template filled in many ways, just below the similarity, with some texts just above it, and a dense cluster:
+    links are those of brute force, and the loose ones are not all held against each other."""
+    import random
+
+    monkeypatch.setattr(forest, "REGION", 24)
+    r = random.Random(3)
+    template = [f"t{i}" for i in range(120)]
+
+    def filled(share):
+        n = int(120 * share)
+        return " ".join(template[: 120 - n] + [f"x{r.randrange(10**9)}" for _ in range(n)])
+
+    texts = [filled(0.16) for _ in range(150)] + [filled(0.08) for _ in range(30)] + [filled(0.12) for _ in range(60)]
+    rows = list(enumerate(texts))
+    held = []
+    real = forest._across
+    monkeypatch.setattr(forest, "_across", lambda *a: held.append(1) or real(*a))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {x.doc_id: (x.n_shingles, x.component_id) for x in forest.near_duplicates(docs, 4).collect()}
+    assert got == brute(rows, 4, 80) and held
+
+
 def test_edges(spark):
     rows = [(1, "a b c d e"), (1, "a b c d e"), (2, "A B C D E"), (3, None), (4, ""), (5, "x y"), (6, "X Y"), (None, "a b c d e"), (7, " \n ")]
     docs = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("doc_id", "text", "1 AS node", "2 AS region")
