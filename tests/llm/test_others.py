@@ -198,13 +198,36 @@ def test_language(odd, docs):
     assert language.identified(odd.limit(0)).count() == 0
 
 
-def test_licenses(odd, docs):
+def test_licenses(spark, odd, docs):
+    import textwrap
+
     got = {r.doc_id: r for r in licenses.scanned(odd).collect()}
     assert got[7].families == "apache" and got[2].n_paragraphs == 0
     assert licenses.scanned(odd.limit(0)).count() == 0
-    for family, notices in licenses.NOTICES.items():
-        df = docs.sparkSession.createDataFrame([(1, notices[0])], "doc_id long, text string")
-        assert licenses.scanned(df).first().families == family
+    wrap = lambda *ps: "\n\n".join("\n".join(textwrap.wrap(p, 72)) for p in ps)
+    n, other = licenses.NOTICES, licenses.STRANGERS
+    as_is = other["warranty"][0] + " IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY."
+    cases = [(t, f) for f, ts in n.items() for t in ts]
+    cases += [
+        (wrap("MIT License", "Copyright (c) 2020 Jane Doe", n["mit"][1], n["mit"][2], as_is), "mit"),
+        (wrap("Copyright (c) 1994, The Regents. All rights reserved.", n["bsd"][0], "1. " + n["bsd"][1], "2. " + n["bsd"][2], other["warranty"][1]), "bsd"),
+        (wrap("Copyright 2020 Someone", n["apache"][1], n["apache"][2]), "apache"),
+        (wrap("A program that does things. Copyright (C) 2020 Someone", *n["gpl"][1:4]), "gpl"),
+        (wrap("ISC License", "Copyright (c) 2020 Someone", other["isc"][0], as_is), ""), (wrap(*other["epl"][:2]), ""), (wrap(*other["eupl"]), ""),
+        ("Copyright (c) 2020 Jane Doe. Released under the MIT License.", "mit"),
+        ("We hope that this small tool is useful to you. Licensed under the Apache License, Version 2.0. Have fun.", "apache"),
+        ("It was a long way home.\n" * 30 + "Licensed under the\nMozilla Public License 2.0." + "\nIt was late, and the road was free of charge." * 30, "mpl"),
+        ("\n".join(other["prose"]), ""), ("licens\u0130 \x00 license", ""),
+    ]
+    df = spark.createDataFrame([(i, t) for i, (t, _) in enumerate(cases)], "doc_id long, text string")
+    found = {r.doc_id: r.families for r in licenses.scanned(df).collect()}
+    assert found == {i: f for i, (_, f) in enumerate(cases)}
+    # every paragraph that a notice could confirm has an anchor
+    for _, t in licenses.templates():
+        bare = {p: v for p, v in t.items() if not any(a in w for w in p.split() for a in licenses.anchors())}
+        assert sum(bare.values()) < licenses.CONFIRM * sum(t.values())
+    plan = licenses.scanned(df)._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
 
 
 def test_packing(odd, docs):
