@@ -490,10 +490,11 @@ def source_reads_what_it_claims(spark, sf_dir):
     return spark.createDataFrame([(read == claimed, read < lay.rows)], "as_claimed boolean, skips boolean")
 
 
-@query(_scanned_sql("part_key, c_region, c_mktsegment, l_quantity > 25"))
+@query(_scanned_sql("part_key, c_region"))
 def range_layout_read(spark, sf_dir):
-    """Rows that executed scans read of a written composite range layout, for the queries' ship-date ranges."""
-    lay = memo(("fine ranges", sf_dir, _app(spark)), lambda: L.write(baselines.range_blocks(tables.denormalized(spark, sf_dir), FINE_CUTS), fresh(spark, "ranges"), 1, [], name="range"))
+    """Rows that executed scans read of a written range layout, a block a month and region, for the queries' ship-date ranges."""
+    cuts = {"c_region": CUTS["c_region"]}
+    lay = memo(("regions", sf_dir, _app(spark)), lambda: L.write(baselines.range_blocks(tables.denormalized(spark, sf_dir), cuts), fresh(spark, "ranges"), 1, [], name="range"))
     qs = _ship_ranges(TEST)
     read = metrics.rows_read_all(spark, [lambda lo=lo, hi=hi: scan.read(spark, lay, f"l_shipdate >= '{lo}' AND l_shipdate < '{hi}'") for _, lo, hi in qs])
     return spark.createDataFrame([(q, int(n)) for (q, _, _), n in zip(qs, read, strict=True)], "query_id long, scanned long")
@@ -543,6 +544,11 @@ def _share(lay, qs, *how) -> float:
     return float(metrics.tuples_scanned(lay, qs, *how).mean() / lay.rows)
 
 
+def _table(spark, sf_dir) -> DataFrame:
+    """The denormalised table, kept for sweeps that plan it many times over."""
+    return memo(("table", sf_dir, _app(spark)), lambda: tables.denormalized(spark, sf_dir).persist())
+
+
 def _planned(d, fs, size: int, **how) -> L.Layout:
     return L.describe(L.assign(d, fs, L.analyse(d, fs, size, **how), "l_shipdate"), fs)
 
@@ -550,8 +556,8 @@ def _planned(d, fs, size: int, **how) -> L.Layout:
 @query()
 def feature_curve(spark, sf_dir):
     """Coverage and share of tuples scanned as features are added."""
-    fs, qs, d = features(spark, sf_dir, "benefit", 30), parsed(spark, TEST, "test"), tables.denormalized(spark, sf_dir)
-    got = metrics.feature_curve(fs, qs)
+    fs, qs, d = features(spark, sf_dir, "benefit", 30), parsed(spark, TEST, "test"), _table(spark, sf_dir)
+    got = metrics.feature_curve(fs, qs, (1, 2, 5, 10, 15, 30))
     got["share"] = [_share(_planned(d, fs[:m], min_size(spark, sf_dir)), qs) for m in got["features"]]
     return spark.createDataFrame(got, "features long, covered double, share double")
 
@@ -599,7 +605,7 @@ def explanations_hold(spark, sf_dir):
 @query()
 def min_size_sweep(spark, sf_dir):
     """Blocks, mean share of tuples scanned, objective and load seconds by step against block size."""
-    d, fs, qs, rows = tables.denormalized(spark, sf_dir), features(spark, sf_dir), parsed(spark, TEST, "test"), []
+    d, fs, qs, rows = _table(spark, sf_dir), features(spark, sf_dir), parsed(spark, TEST, "test"), []
     for size in (50, 125, 250, 500):
         steps: dict[str, float] = {}
         lay = _planned(d, fs, size, steps=steps)
@@ -658,7 +664,7 @@ def stand_in_shares(spark, sf_dir):
 @query()
 def clustering_ablation(spark, sf_dir):
     """The objective's clustering against chains by Hamming distance and k-means on bits, same features."""
-    d, fs, qs, rows = tables.denormalized(spark, sf_dir), features(spark, sf_dir), parsed(spark, TEST, "test"), []
+    d, fs, qs, rows = _table(spark, sf_dir), features(spark, sf_dir), parsed(spark, TEST, "test"), []
     counts = V.count_vectors(V.with_vector(d, [f.sql for f in fs]))
     plans = [("agglomerate", L.analyse(d, fs, min_size(spark, sf_dir))), ("agglomerate, unit weights", L.analyse(d, fs, min_size(spark, sf_dir), "unit", "one")), ("hamming", L.analyse(d, fs, min_size(spark, sf_dir), method=cluster.hamming)),
              ("kmeans", baselines.kmeans_blocks(counts, len(fs), 12))]
