@@ -12,12 +12,16 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that ``spark.checkpoint.dir`` names; a temporary one only where none is set."""
+    """The folder that ``spark.checkpoint.dir`` names; on one machine a temporary one where none is set."""
     sc = spark.sparkContext
     current = sc._jsc.sc().getCheckpointDir()
     if current.isDefined():
         return current.get()
-    folder = sc.getConf().get("spark.checkpoint.dir", None) or os.path.join(tempfile.gettempdir(), f"blockskip-{uuid.uuid4().hex}")
+    folder = sc.getConf().get("spark.checkpoint.dir", None)
+    if folder is None:
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        folder = os.path.join(tempfile.gettempdir(), f"blockskip-{uuid.uuid4().hex}")
     sc.setCheckpointDir(folder)
     return folder
 
