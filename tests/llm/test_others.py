@@ -287,7 +287,5 @@ def test_pipeline(spark, sf_small, docs):
         assert now.columns == docs.columns
         seen.append(now.count())
     assert seen[0] > seen[1] > seen[2] >= seen[3] and seen[4] > seen[3]
-    # no window of the passage length repeats in what substring dedup left of different documents' inputs
-    words = re.compile(r"[^ \t-\r]+")
-    assert all(r.n_chars == len(r.text) for r in now.select("text", "n_chars").collect()) and words
+    assert all(r.n_chars == len(r.text) for r in now.select("text", "n_chars").collect())
     assert cp.STAGES[-1][1](spark, now, sf_small).agg(F.sum("length")).first()[0] > 0
