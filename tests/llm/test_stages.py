@@ -10,7 +10,7 @@ import pytest
 from test_others import _by_definition
 
 import corpus_pipeline as cp
-from blockskip.llm import entries, exchange, quality, recompression
+from blockskip.llm import entries, exchange, language, quality, recompression
 from blockskip.llm import textkernel as tk
 
 WORD = re.compile(r"[^ \t-\r]+")
@@ -251,3 +251,51 @@ def test_pipeline_by_definition(spark, sf_tiny):
         places[p.sequence_id].append((p.offset, p.length))
     for at in map(sorted, places.values()):
         assert at[0][0] == 0 and sum(at[-1]) <= 1024 and all(sum(a) == b[0] for a, b in zip(at, at[1:], strict=False))
+
+
+def test_language_by_definition(spark, sf_tiny):
+    """Op 8 with one plain set of filter cells per language and n-grams cut text by text."""
+    docs = spark.read.parquet(f"{sf_tiny}/documents.parquet")
+    rows = [(r.doc_id, r.text, r.lang) for r in docs.collect()]
+    whole = lambda x: x % 2**64
+
+    def mix(x):
+        for shift, times in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+            x = whole((x ^ x >> shift) * times)
+        return x ^ x >> 31
+
+    def grams(text):
+        low = bytes(c if c >= 128 or chr(c).isalpha() else 32 for c in f" {text.lower()} ".encode()) if text else b" "
+        found = Counter()
+        for w in language.WIDTHS:
+            for i in range(len(low) - w + 1):
+                if b"  " not in low[i : i + w]:
+                    found[int.from_bytes(low[i : i + w], "little") * 2 + (w == 4)] += 1
+        return found
+
+    known_cells = {}
+
+    def cells(g):
+        if g not in known_cells:
+            h, step = mix(whole(g * 0x9E3779B97F4A7C15)), 64 // language.HASHES
+            known_cells[g] = [((h >> k * step) ^ (h >> 7 + k)) % language.CELLS for k in range(language.HASHES)]
+        return known_cells[g]
+
+    held = lambda d: zlib.crc32(str(d).encode()) % 4 == 2
+    count, size = defaultdict(Counter), Counter()
+    for d, t, x in rows:
+        if not held(d) and t is not None and x is not None:
+            count[x] += grams(t)
+            size[x] += 1
+    assert max(size.values()) <= language.SAMPLE
+    filters = {x: {c for g in sorted(count[x], key=lambda g, x=x: (-count[x][g], g))[: language.GRAMS] for c in cells(g)} for x in size}
+    chance = {x: (len(f) / language.CELLS) ** language.HASHES for x, f in filters.items()}
+    got = {r.doc_id: r for r in language.identified(docs).collect()}
+    assert len(got) == len(rows)
+    for d, t, _ in rows:
+        have = grams(t)
+        total = sum(have.values())
+        right = {x: max(0.0, (sum(n for g, n in have.items() if all(c in f for c in cells(g))) - chance[x] * total) / (1 - chance[x])) for x, f in filters.items()}
+        best = max(sorted(right, key=lambda x: (-size[x], x)), key=lambda x: right[x])
+        want = (best, right[best] / sum(right.values())) if any(map(str.isalpha, t or "")) and sum(right.values()) else ("und", 0.0)
+        assert got[d].held_out == held(d) and got[d].lang_pred == want[0] and abs(got[d].score - want[1]) < 1e-9
