@@ -60,20 +60,47 @@ def sent(values: np.ndarray, group: int, buckets: int, width: int) -> pa.Table:
 
 
 SENT = "bucket int, grp long, block binary"
+CHECKED = f"{SENT}, checks binary"
+RANKED = f"{CHECKED}, ranks binary"
 
 
-RANKED = f"{SENT}, ranks binary"
+def _beside(table: pa.Table, name: str, items: np.ndarray, at: np.ndarray) -> pa.Table:
+    """With a column of what stands beside each block's values."""
+    blocks = [items[at[b] : at[b + 1]].tobytes() for b in table.column("bucket").to_pylist()]
+    return table.append_column(name, pa.array(blocks, pa.binary()))
 
 
-def ranked(values: np.ndarray, ranks: np.ndarray, group: int, buckets: int) -> pa.Table:
-    """The blocks of a group's sorted distinct values, with the rank of each (a 64-bit integer)."""
-    table, at = sent(values, group, buckets, 8), edges_of(values, buckets)
-    blocks = [ranks[at[b] : at[b + 1]].astype("<i8").tobytes() for b in table.column("bucket").to_pylist()]
-    return table.append_column("ranks", pa.array(blocks, pa.binary()))
+def checked(values: np.ndarray, checks: np.ndarray, group: int, buckets: int) -> pa.Table:
+    """The blocks of a group's distinct pairs of value and 32-bit check, in their order."""
+    return _beside(sent(values, group, buckets, 8), "checks", checks.astype("<u4"), edges_of(values, buckets))
+
+
+def ranked(values: np.ndarray, checks: np.ndarray, ranks: np.ndarray, group: int, buckets: int) -> pa.Table:
+    """As ``checked``, with the rank of each pair (a 64-bit integer)."""
+    return _beside(checked(values, checks, group, buckets), "ranks", ranks.astype("<i8"), edges_of(values, buckets))
+
+
+def pairs_in_order(values: np.ndarray, checks: np.ndarray | None, *less: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The order of the pairs of value and check (then of ``less``, most important first), and which but the first
+    equal the one before them there.
+
+    Values alone nearly always decide, so checks are sorted by only where two of one value differ."""
+    order = np.lexsort((*less[::-1], values)) if less else np.argsort(values)
+    same = values[order[1:]] == values[order[:-1]]
+    if checks is not None and (same & (checks[order[1:]] != checks[order[:-1]])).any():
+        order = np.lexsort((*less[::-1], checks, values))
+        same = (values[order[1:]] == values[order[:-1]]) & (checks[order[1:]] == checks[order[:-1]])
+    return order, same
+
+
+def _checks(table: pa.Table) -> np.ndarray | None:
+    if "checks" not in table.column_names:
+        return None
+    return np.concatenate([np.frombuffer(b, "<u4") for b in table.column("checks").to_pylist()])
 
 
 def outranked(blocks: DataFrame) -> DataFrame:
-    """(__grp, bucket, bits): for each block, which of its values another group sent with a smaller rank; of equal
+    """(__grp, bucket, bits): for each block, which of its pairs another group sent with a smaller rank; of equal
     ranks the smaller group number counts as smaller."""
 
     def run(key: tuple, table: pa.Table) -> pa.Table:
@@ -81,9 +108,9 @@ def outranked(blocks: DataFrame) -> DataFrame:
         flat = np.concatenate(parts)
         size = [len(p) for p in parts]
         rank = np.concatenate([np.frombuffer(b, "<i8") for b in table.column("ranks").to_pylist()])
-        order = np.lexsort((np.repeat(table.column("grp").to_numpy(), size), rank, flat))
+        order, same = pairs_in_order(flat, _checks(table), rank, np.repeat(table.column("grp").to_numpy(), size))
         later = np.zeros(len(flat), bool)
-        later[order[1:]] = flat[order[1:]] == flat[order[:-1]]
+        later[order[1:]] = same
         bits = [np.packbits(x).tobytes() for x in np.split(later, np.cumsum(size)[:-1])]
         return pa.table({GROUP_COLUMN: table.column("grp"), "bucket": table.column("bucket"), "bits": pa.array(bits, pa.binary())})
 
@@ -91,14 +118,12 @@ def outranked(blocks: DataFrame) -> DataFrame:
 
 
 def answers(blocks: DataFrame, width: int) -> DataFrame:
-    """(__grp, bucket, bits): for each block, which of its values another group sent."""
+    """(__grp, bucket, bits): for each block, which of its values (pairs, where it has checks) another group sent."""
 
     def run(key: tuple, table: pa.Table) -> pa.Table:
         parts = [unpacked(b, width) for b in table.column("block").to_pylist()]
         flat = np.concatenate(parts)
-        order = np.argsort(flat)
-        s = flat[order]
-        same = s[1:] == s[:-1]
+        order, same = pairs_in_order(flat, _checks(table))
         twice = np.zeros(len(flat), bool)
         twice[order[1:][same]] = True
         twice[order[:-1][same]] = True

@@ -9,7 +9,8 @@ Each symbol carries the stretch of words that forces it to arise: whoever holds
 symbol.  A window of words is filed under its highest symbol whose forcing stretch lies inside the window
 (the leftmost of them); equal windows are filed alike, because the window alone decides.  A first exchange
 over all texts reveals which symbols file windows in two places; a second one verifies the windows of those
-symbols themselves.  A window found in two places takes all its words with it, or, with ``first``, in all
+symbols themselves, by 96 bits of two hashes of all its words: among 10^13 windows, 100 TB of text, about one pair in
+10^3 such tables would agree by chance.  A window found in two places takes all its words with it, or, with ``first``, in all
 places but the first by doc_id and position; groups then send the smallest doc_id that holds each window.
 
 Edge cases: null, empty and short texts lose nothing; the ends of a text force symbols only together with
@@ -29,10 +30,12 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import textkernel as tk
-from .exchange import GROUP_COLUMN, RANKED, SENT, answered, answers, dealt, first_pass, next_pass, outranked, ranked, sent
+from .exchange import CHECKED, GROUP_COLUMN, RANKED, answered, answers, checked, dealt, first_pass, next_pass, outranked, pairs_in_order, ranked
 
 WINDOW = 35
 FAR = np.int64(1) << 40
+#: Sets the check of a window apart from its hash.
+CHECK = np.uint64(0x5851F42D4C957F2D)
 #: Rank of a row without doc_id, and the column that carries ranks.
 LAST, RANK_COLUMN = np.iinfo(np.int64).max, "__rank"
 U = np.uint64
@@ -148,13 +151,21 @@ class _Group:
         # a symbol may file windows in two stretches of one place; counting it twice only costs work
         return files, count > 1
 
-    def windows(self, shared_files: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """Of the windows in shared files: starts, distinct hashes, whether the group has them twice, and the inverse."""
+    def windows(self, shared_files: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Of the windows in shared files: starts, distinct hashes and their checks, whether the group has them twice,
+        and the inverse."""
         pick = np.isin(self.key, shared_files) if len(shared_files) else np.zeros(len(self.key), bool)
         at = self.at[pick]
-        whole = tk.window_hashes(self.hash, self.window)
-        values, inverse, count = np.unique(whole[at] if len(at) else np.zeros(0, U), return_inverse=True, return_counts=True)
-        return at, values, count > 1, inverse
+        if not len(at):
+            return at, np.zeros(0, U), np.zeros(0, np.uint32), np.zeros(0, bool), np.zeros(0, np.int64)
+        whole = tk.window_hashes(self.hash, self.window)[at]
+        check = (tk.window_hashes(tk.mix(self.hash ^ CHECK), self.window)[at] >> U(32)).astype(np.uint32)
+        order, same = pairs_in_order(whole, check)
+        new = np.r_[True, ~same]
+        inverse = np.empty(len(at), np.int64)
+        inverse[order] = np.cumsum(new) - 1
+        lead = order[new]
+        return at, whole[lead], check[lead], np.bincount(inverse) > 1, inverse
 
 
 def _sorted(rows: pa.Table) -> pa.Table:
@@ -203,18 +214,19 @@ def without_repeats(docs: DataFrame, window: int = WINDOW, digest: bool = False,
 
     def verify(group: int, rows: pa.Table, answer: pa.Table) -> pa.Table:
         if not rows.num_rows:
-            return ranked(np.zeros(0, U), np.zeros(0, np.int64), group, buckets) if first else sent(np.zeros(0, U), group, buckets, 8)
+            none = np.zeros(0, U)
+            return ranked(none, none, none, group, buckets) if first else checked(none, none, group, buckets)
         rows = _sorted(rows) if first else rows
         g = _Group(rows.select(["text"]), window)
         names, twice = g.symbols()
         shared = twice | answered(names, answer, buckets)
-        at, values, _, inverse = g.windows(names[shared])
+        at, values, checks, _, inverse = g.windows(names[shared])
         if not first:
-            return sent(values, group, buckets, 8)
+            return checked(values, checks, group, buckets)
         row = np.searchsorted(g.first, at[_firsts(inverse, len(values))], side="right") - 1
-        return ranked(values, rows.column(RANK_COLUMN).to_numpy()[row], group, buckets)
+        return ranked(values, checks, rows.column(RANK_COLUMN).to_numpy()[row], group, buckets)
 
-    found = outranked(next_pass(only, told, verify, RANKED)) if first else answers(next_pass(only, told, verify, SENT), 8)
+    found = outranked(next_pass(only, told, verify, RANKED)) if first else answers(next_pass(only, told, verify, CHECKED), 8)
     both = told.withColumn("stage", F.lit(1)).union(found.withColumn("stage", F.lit(2)))
 
     def remove(group: int, rows: pa.Table, answer: pa.Table) -> pa.Table:
@@ -223,7 +235,7 @@ def without_repeats(docs: DataFrame, window: int = WINDOW, digest: bool = False,
         stage = answer.column("stage").to_numpy()
         names, twice = g.symbols()
         shared = twice | answered(names, answer.filter(pa.array(stage == 1)), buckets)
-        at, values, local, inverse = g.windows(names[shared])
+        at, values, _, local, inverse = g.windows(names[shared])
         elsewhere = answered(values, answer.filter(pa.array(stage == 2)), buckets)
         if not len(at):
             gone = np.zeros(len(g.start), bool)

@@ -123,3 +123,33 @@ def test_equal_windows_are_filed_alike():
     seen = {}
     for a, k in zip(at, key, strict=True):
         assert seen.setdefault(flat[a : a + 35].tobytes(), k) == k
+
+
+def test_windows_of_one_hash_and_different_words(monkeypatch):
+    """The check tells apart what the 64-bit hash does not, in a group and between groups."""
+    import pyarrow as pa
+
+    real = tk.window_hashes
+    calls = []
+
+    def colliding(h, k):
+        calls.append(k)
+        return np.zeros_like(real(h, k)) if len(calls) % 2 else real(h, k)
+
+    monkeypatch.setattr(tk, "window_hashes", colliding)
+    one, other = " ".join(f"a{i}" for i in range(40)), " ".join(f"b{i}" for i in range(40))
+    g = recompression._Group(pa.table({"text": pa.array([one, other, one])}), 35)
+    at, values, checks, twice, inverse = g.windows(np.unique(g.key))
+    assert len(at) == 18 and len(set(values.tolist())) == 1 and len(values) == len(set(checks.tolist())) == 12
+    assert twice.sum() == 6 and (inverse[:6] == inverse[12:]).all() and not set(inverse[:6]) & set(inverse[6:12])
+
+
+def test_pairs_in_order():
+    rng = np.random.default_rng(6)
+    for spread in (2, 5, 1000):
+        v, c, r = rng.integers(0, 9, 200).astype(np.uint64), rng.integers(0, spread, 200).astype(np.uint32), rng.integers(0, 50, 200)
+        for checks in (None, c, np.zeros_like(c)):
+            order, same = exchange.pairs_in_order(v, checks, r)
+            key = [(int(v[i]), 0 if checks is None else int(checks[i]), int(r[i])) for i in order]
+            assert key == sorted(key)
+            assert same.tolist() == [a[:2] == b[:2] for a, b in zip(key[:-1], key[1:], strict=True)]
