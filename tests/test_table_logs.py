@@ -5,7 +5,7 @@ import pytest
 
 from blockskip import queries as Q
 
-TABLES = {n: "orders" for n in ("query_log_signatures",)}
+TABLES = {n: "orders" for n in ("query_log_signatures", "item_support", "occurrence_support",)}
 
 
 def _read(spark) -> int:
