@@ -24,3 +24,15 @@ def test_reads_its_table_and_agrees_with_sql(spark, sf_small, name):
     want = con.execute(Q.SQL[name])
     assert [c[0] for c in want.description] == df.columns
     assert got == sorted(want.fetchall()) and len(got) > 2
+
+
+@pytest.mark.parametrize("policy", ["strict", "closed"])
+def test_policies_tell_the_rows_their_features_mark(spark, sf_tiny, policy):
+    before = _read(spark)
+    got = Q.QUERIES[f"features_{policy}"](spark, sf_tiny).collect()
+    assert _read(spark) > before
+    con = duckdb.connect()
+    for t in ("nation", "region", "customer", "supplier", "part", "orders", "lineitem"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf_tiny}/{t}.parquet'")
+    for r in got:
+        assert r["rows"] == con.execute(f"{Q.D} SELECT count(*) FROM denorm WHERE {r['feature']}").fetchone()[0]
