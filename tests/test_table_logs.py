@@ -5,7 +5,7 @@ import pytest
 
 from blockskip import queries as Q
 
-TABLES = {"example_features": "events"} | {n: "orders" for n in ("query_log_signatures", "item_support", "occurrence_support",)}
+TABLES = {"example_features": "events"} | {n: "orders" for n in ("query_log_signatures", "item_support", "occurrence_support", "six_vector_clusters",)}
 
 
 def _read(spark) -> int:
