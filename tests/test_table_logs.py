@@ -5,7 +5,7 @@ import pytest
 
 from blockskip import queries as Q
 
-TABLES = {"example_features": "events"} | {n: "orders" for n in ("query_log_signatures", "item_support", "occurrence_support", "six_vector_clusters", "query_vectors", "op_range_join",)}
+TABLES = {"example_features": "events"} | {n: "orders" for n in ("query_log_signatures", "item_support", "occurrence_support", "op_range_join", "query_vectors", "six_vector_clusters", "joins_dropped")}
 
 
 def _read(spark) -> int:
